@@ -263,3 +263,20 @@ def _confirm(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
     b = sets.select(F.col("set_key").alias("hi"), F.col("members").alias("sb"))
     both = F.size(F.array_intersect("sa", "sb")).cast("long")
     return pairs.join(a, "lo").join(b, "hi").where(100 * both >= share * (F.size("sa") + F.size("sb") - both)).select("lo", "hi")
+
+
+def representatives(docs: DataFrame, side: int = SIDE, width: int = SHINGLE_WORDS, share: int = LINK_SHARE, scratch: Scratch | None = None) -> DataFrame:
+    """The rows of ``docs`` that stand for their component, with all columns.
+
+    A component keeps the rows with its smallest doc_id; of equal rows among them (same id and
+    text) one stays. Documents without words all stay, and so do components without any id.
+    """
+    scratch = scratch or Scratch(docs.sparkSession, "minhash")
+    found = scratch.keep(near_duplicates(docs, side, width, share, scratch))
+    gone = found.where("not kept and doc_id is not null").select(F.col("doc_id").alias("_gone"), "set_key").distinct()
+    often = found.where("kept and n_shingles > 0 and doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col("doc_id").alias("_often"))
+    often = scratch.keep(often)
+    if not often.take(1):
+        return docs.join(gone.select("_gone").distinct(), F.col("doc_id") == F.col("_gone"), "left_anti")
+    rows = docs.withColumn("_key", F.sha2(F.coalesce(F.col("text").cast("string"), F.lit("")), 256))
+    return rows.dropDuplicates(["doc_id", "_key"]).join(gone.select("_gone").distinct(), F.col("doc_id") == F.col("_gone"), "left_anti").select(*docs.columns)
