@@ -105,8 +105,8 @@ e as (select doc_id, md5(x) as x from (select doc_id, unnest(sh) as x from s)),
 p as (select a.doc_id as a, b.doc_id as b, count(*) as common from e a join e b on a.x = b.x and a.doc_id < b.doc_id group by 1, 2),
 l as (select a, b from p join n na on na.doc_id = a join n nb on nb.doc_id = b where 100 * common >= 75 * (na.n_shingles + nb.n_shingles - common)),
 u as (select a, b from l union select b, a from l),
-r(doc_id, at) as (select doc_id, doc_id from n union select r.doc_id, u.b from r join u on u.a = r.at),
-c as (select doc_id, min(at) as component_id from r group by 1)
+r(doc_id, spot) as (select doc_id, doc_id from n union select r.doc_id, u.b from r join u on u.a = r.spot),
+c as (select doc_id, min(spot) as component_id from r group by 1)
 select n.doc_id, n_shingles, component_id, n.doc_id = component_id as kept from n join c using (doc_id)""",
     "op10_tiled_top_k": """
 with v as (
