@@ -4,10 +4,10 @@
    *chunks* (a stretch of one input partition, bounded in bytes and in distinct words): a
    chunk has one row for each of its distinct pre-tokens, and each document is the sequence
    of its pre-tokens' numbers within the chunk.
-2. The pre-tokens of all chunks are shuffled by value; each distinct one is encoded once.
-3. Ids are joined back to the chunks' rows by value. A word that every document holds has
-   one row a chunk there, not one an occurrence.
-4. Chunks are put together again by position.
+2. The pre-tokens of all chunks are shuffled and sorted by value, so that each distinct one
+   is encoded once, and its ids go to all its rows. A word that every document holds has one
+   row a chunk there, not one an occurrence.
+3. The rows return to their chunks, which are put together again by position.
 Decoding looks ids up in the token-byte table, whose size the vocabulary fixes.
 
 Step 1 runs twice, for the words and for the sequences; it numbers words by first
@@ -19,7 +19,9 @@ an error, never a wrong result.
 from __future__ import annotations
 
 import base64
+from collections import defaultdict, deque
 from collections.abc import Iterator
+from itertools import count, islice
 
 import numpy as np
 import pyarrow as pa
@@ -29,8 +31,9 @@ from pyspark.sql import functions as F
 
 from neardup.plans.scratch import Scratch
 
-CHUNK_BYTES = 16 << 20
-CHUNK_WORDS = 1 << 18
+CHUNK_BYTES = 32 << 20
+CHUNK_WORDS = 1 << 19
+STRETCH = 1 << 20  # tokens that are packed at once
 
 #: White space as Unicode defines it (what \s means to the reference tokenizer).
 _WHITE = "\t-\r \x85\xa0  -     　"
@@ -84,40 +87,45 @@ def gather(values: np.ndarray, begin: np.ndarray, size: np.ndarray) -> np.ndarra
 
 
 def _numbered(pattern: str, chunk_bytes: int, chunk_words: int):
-    """Shared by both runs of step 1: yields (chunk, ids, sequences or None, fresh words) a batch."""
+    """Shared by both runs of step 1: yields stretches of rows of one chunk.
+
+    A stretch is (chunk, first new number, new words, ids, tokens a row, their numbers); the
+    last three are None in the run for the words.
+    """
 
     def run(batches: Iterator[pa.RecordBatch], sequences: bool):
         find = _splitter(pattern).findall
-        part, cut = TaskContext.get().partitionId(), 0
-        known: dict[str, int] = {}
-        read = 0
+        part, cut, read = TaskContext.get().partitionId(), 0, 0
+        known: defaultdict = defaultdict(count().__next__)  # numbers words by first appearance
         for batch in batches:
-            texts, ids = batch.column(1), batch.column(0)
-            start = 0
-            had = len(known)
-            rows: list[bytes] = []
-            for i in range(len(batch)):
-                text = texts[i].as_py() or ""
+            start, had, counts, numbers, tokens = 0, len(known), [], [], 0
+            for i, text in enumerate(batch.column(1)):
+                text = text.as_py() or ""
                 found = find(text)
-                for w in dict.fromkeys(found):
-                    if w not in known:
-                        known[w] = len(known)
                 if sequences:
-                    rows.append(varint(np.fromiter(map(known.__getitem__, found), np.int64, len(found))).tobytes())
+                    numbers.append(np.fromiter(map(known.__getitem__, found), np.int32, len(found)))
+                    counts.append(len(found))
+                else:
+                    deque(map(known.__getitem__, found), maxlen=0)
                 read += len(text)
-                if read >= chunk_bytes or len(known) >= chunk_words or i + 1 == len(batch):
-                    yield (part << 32) | cut, ids.slice(start, i + 1 - start), rows, list(known)[had:] if not sequences else [], had
-                    start, rows, had = i + 1, [], len(known)
-                    if read >= chunk_bytes or len(known) >= chunk_words:
-                        cut, read, had = cut + 1, 0, 0
-                        known = {}
+                tokens += len(found)
+                full = read >= chunk_bytes or len(known) >= chunk_words
+                if full or tokens >= STRETCH or i + 1 == len(batch):
+                    if sequences:
+                        yield (part << 32) | cut, had, [], batch.column(0).slice(start, i + 1 - start), counts, np.concatenate(numbers)
+                    else:
+                        yield (part << 32) | cut, had, list(islice(known, had, None)), None, None, None
+                    start, had, counts, numbers, tokens = i + 1, len(known), [], [], 0
+                if full:
+                    cut, read, had = cut + 1, 0, 0
+                    known = defaultdict(count().__next__)
 
     return run
 
 
 def _words(number):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for chunk, _, _, fresh, had in number(batches, False):
+        for chunk, had, fresh, *_ in number(batches, False):
             for at in range(0, len(fresh), 1 << 16):
                 some = fresh[at : at + (1 << 16)]
                 yield pa.RecordBatch.from_arrays(
@@ -130,22 +138,36 @@ def _words(number):
 
 def _sequences(number):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for chunk, ids, rows, _, _ in number(batches, True):
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), chunk, np.int64)), ids, pa.array(rows, pa.binary())], names=["chunk", "doc_id", "sequence"])
+        for chunk, _, _, ids, counts, numbers in number(batches, True):
+            packed = varint(numbers).tobytes()
+            yield pa.RecordBatch.from_arrays(
+                [
+                    pa.array([chunk], pa.int64()), pa.array([ids.to_pylist()], pa.list_(pa.int64())), pa.array([counts], pa.list_(pa.int32())), pa.array([len(packed)], pa.int32()),
+                    pa.array([pa.compress(packed, "zstd", asbytes=True)], pa.binary()),
+                ],
+                names=["chunk", "doc_ids", "counts", "size", "numbers"],
+            )
 
     return run
 
 
 def _encode(ranks, pattern: str):
+    """Rows come sorted by word, so each distinct word is encoded once."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if "encoder" not in _ready or _ready["encoder"][0] != id(ranks.value):
             import tiktoken
 
             _ready["encoder"] = id(ranks.value), tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks.value, special_tokens={})
         one = _ready["encoder"][1]._encode_single_piece
+        last, ids = None, b""
         for batch in batches:
-            out = [np.array(one(w), "<u4").tobytes() for w in batch.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.binary())], names=["word", "ids"])
+            out = []
+            for word in batch.column(0).to_pylist():
+                if word != last:
+                    last, ids = word, np.array(one(word), "<u4").tobytes()
+                out.append(ids)
+            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(out, pa.binary())], names=["chunk", "number", "ids"])
 
     return run
 
@@ -172,22 +194,17 @@ def _assemble(docs: pa.Table, words: pa.Table) -> pa.Table:
     size = np.full(int(number.max(initial=-1)) + 1, -1, np.int64)
     begin = np.zeros(len(size), np.int64)
     size[number], begin[number] = np.diff(off), off[:-1]
-    raw, seq_off = _lists(docs.column("sequence"))
-    counts, out = [], []
-    row = 0
-    while row < docs.num_rows:  # a bounded stretch at a time
-        end = max(row + 1, int(np.searchsorted(seq_off, seq_off[row] + (1 << 20), "right")) - 1)
-        part = raw[seq_off[row] : seq_off[end]]
-        seq = unvarint(part)
+    doc_ids, lengths, out = [], [], []
+    for row in docs.to_pylist():  # a bounded stretch of rows at a time
+        seq = unvarint(np.frombuffer(pa.decompress(row["numbers"], row["size"], "zstd", asbytes=True), np.uint8)) if row["size"] else np.zeros(0, np.int64)
         if len(seq) and (int(seq.max()) >= len(size) or (size[seq] < 0).any()):
             raise RuntimeError("the input's partitions changed between two readings; write it to files first")
-        done = np.concatenate(([0], np.cumsum(part < 128)))[seq_off[row : end + 1] - seq_off[row]]
-        upto = np.concatenate(([0], np.cumsum(size[seq])))[done]
+        upto = np.concatenate(([0], np.cumsum(size[seq])))[np.concatenate(([0], np.cumsum(row["counts"]))).astype(np.int64)]
         ids = gather(flat, begin[seq], size[seq]).astype("<u4").tobytes()
-        counts.append(np.diff(upto))
+        doc_ids += row["doc_ids"]
+        lengths.append(np.diff(upto))
         out += [ids[4 * a : 4 * b] for a, b in zip(upto[:-1].tolist(), upto[1:].tolist())]
-        row = end
-    return pa.Table.from_arrays([docs.column("doc_id").combine_chunks(), pa.array(np.concatenate(counts).astype(np.int64)), pa.array(out, pa.binary())], schema=_ENCODED)
+    return pa.Table.from_arrays([pa.array(doc_ids, pa.int64()), pa.array(np.concatenate(lengths).astype(np.int64)), pa.array(out, pa.binary())], schema=_ENCODED)
 
 
 def encode(
@@ -206,10 +223,11 @@ def encode(
         texts = scratch.keep(texts)
     ranks = spark.sparkContext.broadcast(read_ranks(vocabulary))  # fixed by the vocabulary
     number = _numbered(pattern, chunk_bytes, chunk_words)
-    words = scratch.keep(texts.mapInArrow(_words(number), "chunk long, number int, word binary"))
-    coded = words.select("word").distinct().mapInArrow(_encode(ranks, pattern), "word binary, ids binary")
-    back = words.join(coded, "word").select("chunk", "number", "ids")
-    rows = texts.mapInArrow(_sequences(number), "chunk long, doc_id long, sequence binary")
+    words = texts.mapInArrow(_words(number), "chunk long, number int, word binary")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    sorted_words = words.select("word", "chunk", "number").repartition(parts, "word").sortWithinPartitions("word")
+    back = sorted_words.mapInArrow(_encode(ranks, pattern), "chunk long, number int, ids binary")
+    rows = texts.mapInArrow(_sequences(number), "chunk long, doc_ids array<long>, counts array<int>, size int, numbers binary")
     return rows.groupBy("chunk").cogroup(back.groupBy("chunk")).applyInArrow(_assemble, "doc_id long, n_tokens long, ids binary")
 
 
