@@ -2,10 +2,10 @@
 
 A document's set holds the 64-bit hashes of its distinct five-word shingles. Two small
 collections of hash keys are computed for each set: ``side`` left keys and ``side`` right
-keys, each made of two minima. Every pair (left i, right j) is the key of one table, so
-``side`` squared tables cost only four times ``side`` minima. Two sets of resemblance s meet
-in some table with probability (1 - (1 - s^2)^side)^2: 0.9995 at 0.75, 0.99999 at 0.85 with
-the default of 10.
+keys, each made of ``KEY_MINIMA`` minima. Every pair (left i, right j) is the key of one table, so
+``side`` squared tables cost only 2 * KEY_MINIMA * side minima. Two sets of resemblance s
+meet in some table with probability (1 - (1 - s^KEY_MINIMA)^side)^2: with the defaults 0.9995
+at 0.75, 0.99998 at 0.8, but 0.006 at 0.25, the level of texts that share a passage.
 
 The tables are never expanded for sets that can't meet another one: a left or right key
 held by one set alone is dropped first (one aggregation over 2 * side slim rows a set).
@@ -31,15 +31,16 @@ from neardup.operators.components import star_components
 from neardup.plans.scratch import Scratch
 
 SHINGLE_WORDS = 5
-SIDE = 10
+SIDE = 22
+KEY_MINIMA = 4
 LINK_SHARE = 75  # link when 100 * intersection >= LINK_SHARE * union
 HEAD_ROUNDS = 3
 FILTER_BITS = 22  # of the fixed bitmap that spares texts without candidates the second pass
 
 _rng = np.random.default_rng(75)
 _WORD_FACTORS = _rng.integers(1, 1 << 63, 64, dtype=np.uint64) | np.uint64(1)
-_XOR = _rng.integers(1, 1 << 63, 4 * 64, dtype=np.uint64)
-_MUL = _rng.integers(1, 1 << 63, 4 * 64, dtype=np.uint64) | np.uint64(1)
+_XOR = _rng.integers(1, 1 << 63, 1024, dtype=np.uint64)
+_MUL = _rng.integers(1, 1 << 63, 1024, dtype=np.uint64) | np.uint64(1)
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, width: int = SHINGLE_WORDS) -> tuple[np.ndarray, np.ndarray]:
@@ -103,8 +104,10 @@ def _signatures(side: int, width: int):
                 slots = np.zeros((0, 2 * side), np.uint64)
                 if len(full):
                     bounds = np.append(at[:-1][full], at[-1])
-                    m = minima(sets, bounds, 4 * side)
-                    slots = K.mix(m[:, 0::2] * _MUL[-4] + K.mix(m[:, 1::2]))
+                    m = minima(sets, bounds, 2 * KEY_MINIMA * side)
+                    slots = m[:, ::KEY_MINIMA]
+                    for k in range(1, KEY_MINIMA):
+                        slots = K.mix(slots * _MUL[-4] + m[:, k::KEY_MINIMA])
                     key[full] = set_keys(sets, bounds)
                 ends = np.concatenate(([0], np.cumsum(np.where(n > 0, 2 * side, 0)))).astype(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(slots.reshape(-1).view(np.int64)))
