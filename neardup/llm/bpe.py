@@ -4,10 +4,10 @@
    *chunks* (a stretch of one input partition, bounded in bytes and in distinct words): a
    chunk has one row for each of its distinct pre-tokens, and each document is the sequence
    of its pre-tokens' numbers within the chunk.
-2. The pre-tokens of all chunks are shuffled and sorted by value, so that each distinct one
-   is encoded once, and its ids go to all its rows. A word that every document holds has one
-   row a chunk there, not one an occurrence.
-3. The rows return to their chunks, which are put together again by position.
+2. The pre-tokens of all chunks are shuffled by value: a chunk sends its distinct words to the
+   parts of the word space, packed into one row a part. Each part encodes each of its distinct
+   words once. A word that every document holds comes once a chunk, not once an occurrence.
+3. The ids return to their chunks, which are put together again by position.
 Decoding looks ids up in the token-byte table, whose size the vocabulary fixes.
 
 Step 1 runs twice, for the words and for the sequences; it numbers words by first
@@ -19,9 +19,10 @@ an error, never a wrong result.
 from __future__ import annotations
 
 import base64
+import zlib
 from collections import defaultdict, deque
 from collections.abc import Iterator
-from itertools import count, islice
+from itertools import chain, count, islice
 
 import numpy as np
 import pyarrow as pa
@@ -123,15 +124,45 @@ def _numbered(pattern: str, chunk_bytes: int, chunk_words: int):
     return run
 
 
-def _words(number):
+def _pack(*columns: np.ndarray) -> tuple[int, bytes]:
+    """Number columns one after the other, each led by its size in bytes, compressed."""
+    parts = [varint(c).tobytes() for c in columns]
+    raw = b"".join(len(x).to_bytes(4, "little") + x for x in parts)
+    return len(raw), pa.compress(raw, "zstd", asbytes=True)
+
+
+def _unpack(size: int, packed: bytes) -> list[np.ndarray]:
+    raw, out, at = pa.decompress(packed, size, "zstd", asbytes=True), [], 0
+    while at < size:
+        n = int.from_bytes(raw[at : at + 4], "little")
+        out.append(unvarint(np.frombuffer(raw, np.uint8, n, at + 4)))
+        at += 4 + n
+    return out
+
+
+def _words(number, parts: int):
+    """For each chunk and part of the word space: the chunk's words there, with their numbers."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for chunk, had, fresh, *_ in number(batches, False):
-            for at in range(0, len(fresh), 1 << 16):
-                some = fresh[at : at + (1 << 16)]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.full(len(some), chunk, np.int64)), pa.array(np.arange(had + at, had + at + len(some), dtype=np.int32)), pa.array([w.encode() for w in some], pa.binary())],
-                    names=["chunk", "number", "word"],
-                )
+        def rows(chunk: int, words: list[str]) -> pa.RecordBatch:
+            raw = [w.encode() for w in words]
+            part = np.fromiter(map(zlib.crc32, raw), np.int64, len(raw)) % parts
+            order = np.argsort(part, kind="stable")
+            out = []
+            for some in np.split(order, np.flatnonzero(np.diff(part[order])) + 1):
+                text = b"".join(raw[k] for k in some.tolist())
+                out.append((int(part[some[0]]), chunk, *_pack(np.diff(some, prepend=0), np.array([len(raw[k]) for k in some.tolist()])), len(text), pa.compress(text, "zstd", asbytes=True)))
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.int32(), pa.binary()))], names=["part", "chunk", "size", "shape", "bytes", "words"])
+
+        now, have = None, []
+        for chunk, _, fresh, *_ in number(batches, False):
+            if chunk != now and have:
+                yield rows(now, have)
+                have = []
+            now = chunk
+            have += fresh
+        if have:
+            yield rows(now, have)
 
     return run
 
@@ -152,7 +183,7 @@ def _sequences(number):
 
 
 def _encode(ranks, pattern: str):
-    """Rows come sorted by word, so each distinct word is encoded once."""
+    """Each part of the word space lies in one task, which encodes each of its words once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if "encoder" not in _ready or _ready["encoder"][0] != id(ranks.value):
@@ -160,14 +191,21 @@ def _encode(ranks, pattern: str):
 
             _ready["encoder"] = id(ranks.value), tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks.value, special_tokens={})
         one = _ready["encoder"][1]._encode_single_piece
-        last, ids = None, b""
+        known: dict[bytes, tuple] = {}
         for batch in batches:
-            out = []
-            for word in batch.column(0).to_pylist():
-                if word != last:
-                    last, ids = word, np.array(one(word), "<u4").tobytes()
-                out.append(ids)
-            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(out, pa.binary())], names=["chunk", "number", "ids"])
+            for row in batch.to_pylist():
+                step, length = _unpack(row["size"], row["shape"])
+                text = pa.decompress(row["words"], row["bytes"], "zstd", asbytes=True)
+                end = np.cumsum(length).tolist()
+                ids = []
+                for a, b in zip([0, *end[:-1]], end):
+                    word = text[a:b]
+                    if word not in known:
+                        known[word] = tuple(one(word))
+                    ids.append(known[word])
+                counts = np.fromiter(map(len, ids), np.int64, len(ids))
+                size, packed = _pack(step, counts, np.fromiter(chain.from_iterable(ids), np.int64, int(counts.sum())))
+                yield pa.RecordBatch.from_arrays([pa.array([row["chunk"]], pa.int64()), pa.array([size], pa.int32()), pa.array([packed], pa.binary())], names=["chunk", "size", "codes"])
 
     return run
 
@@ -188,12 +226,13 @@ _ENCODED = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids",
 def _assemble(docs: pa.Table, words: pa.Table) -> pa.Table:
     if not docs.num_rows:
         return _ENCODED.empty_table()
-    number = words.column("number").to_numpy()
-    flat, off = _lists(words.column("ids"))
-    flat, off = flat.view("<u4") if len(flat) else np.zeros(0, "<u4"), off // 4
+    codes = [_unpack(r["size"], r["codes"]) for r in words.select(["size", "codes"]).to_pylist()]
+    empty = [np.zeros(0, np.int64)]
+    number = np.concatenate(empty + [np.cumsum(c[0]) for c in codes])
+    counts, flat = np.concatenate(empty + [c[1] for c in codes]), np.concatenate(empty + [c[2] for c in codes])
     size = np.full(int(number.max(initial=-1)) + 1, -1, np.int64)
     begin = np.zeros(len(size), np.int64)
-    size[number], begin[number] = np.diff(off), off[:-1]
+    size[number], begin[number] = counts, np.cumsum(counts) - counts
     doc_ids, lengths, out = [], [], []
     for row in docs.to_pylist():  # a bounded stretch of rows at a time
         seq = unvarint(np.frombuffer(pa.decompress(row["numbers"], row["size"], "zstd", asbytes=True), np.uint8)) if row["size"] else np.zeros(0, np.int64)
@@ -223,10 +262,9 @@ def encode(
         texts = scratch.keep(texts)
     ranks = spark.sparkContext.broadcast(read_ranks(vocabulary))  # fixed by the vocabulary
     number = _numbered(pattern, chunk_bytes, chunk_words)
-    words = texts.mapInArrow(_words(number), "chunk long, number int, word binary")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    sorted_words = words.select("word", "chunk", "number").repartition(parts, "word").sortWithinPartitions("word")
-    back = sorted_words.mapInArrow(_encode(ranks, pattern), "chunk long, number int, ids binary")
+    words = texts.mapInArrow(_words(number, parts), "part int, chunk long, size int, shape binary, bytes int, words binary")
+    back = words.repartition(parts, "part").mapInArrow(_encode(ranks, pattern), "chunk long, size int, codes binary")
     rows = texts.mapInArrow(_sequences(number), "chunk long, doc_ids array<long>, counts array<int>, size int, numbers binary")
     return rows.groupBy("chunk").cogroup(back.groupBy("chunk")).applyInArrow(_assemble, "doc_id long, n_tokens long, ids binary")
 

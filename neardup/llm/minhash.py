@@ -181,16 +181,15 @@ def _labels(docs: DataFrame, classes: DataFrame, side: int, width: int, share: i
     labels = tables.select("set_key", F.col("set_key").alias("label")).distinct()
     for turn in range(HEAD_ROUNDS + 1):
         mixed = _mixed_buckets(tables, labels, scratch)
-        pairs = _head_pairs(mixed, turn) if turn < HEAD_ROUNDS else _cross_pairs(mixed, scratch)
+        pairs = _head_pairs(mixed, turn) if turn < HEAD_ROUNDS else _cross_pairs(mixed, classes, side, share, scratch)
         pairs = pairs.where(F.lit(100) * F.least("n1", "n2") >= share * F.greatest("n1", "n2"))
         pairs = pairs.select(F.least("k1", "k2").alias("lo"), F.greatest("k1", "k2").alias("hi")).distinct()
         if tested is not None:
             pairs = pairs.join(tested, ["lo", "hi"], "left_anti")
         pairs = scratch.keep(pairs)
         if not pairs.take(1):
-            if turn < HEAD_ROUNDS:
-                continue
-            break
+            scratch.free(mixed)
+            continue
         found = scratch.keep(_confirm(pairs, sets, share))
         tested = pairs if tested is None else tested.union(pairs)
         links = found if links is None else links.union(found)
@@ -201,7 +200,7 @@ def _labels(docs: DataFrame, classes: DataFrame, side: int, width: int, share: i
 
 
 def _tables(classes: DataFrame, side: int) -> DataFrame:
-    """(bucket, set_key, n) for the buckets of all tables that hold two sets or more."""
+    """(bucket, set_key, n, i, j) for the buckets of all tables (i, j) that hold two sets or more."""
     slots = classes.select("set_key", F.posexplode_outer("slots").alias("slot", "value"))
     met = slots.groupBy("slot", "value").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("slot", "value")
     live = (
@@ -215,10 +214,10 @@ def _tables(classes: DataFrame, side: int) -> DataFrame:
     members = (
         live.select("set_key", "right", F.explode_outer("left").alias("l"))
         .select("set_key", "l", F.explode_outer("right").alias("r"))
-        .select(F.xxhash64("l.slot", "r.slot", "l.value", "r.value").alias("bucket"), "set_key")
+        .select(F.xxhash64("l.slot", "r.slot", "l.value", "r.value").alias("bucket"), "set_key", F.col("l.slot").cast("short").alias("i"), (F.col("r.slot") - side).cast("short").alias("j"))
     )
     busy = members.groupBy("bucket").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("bucket")
-    return members.join(busy, "bucket", "left_semi").join(classes.select("set_key", "n"), "set_key").select("bucket", "set_key", "n")
+    return members.join(busy, "bucket", "left_semi").join(classes.select("set_key", "n"), "set_key").select("bucket", "set_key", "n", "i", "j")
 
 
 def _members(docs: DataFrame, classes: DataFrame, tables: DataFrame, width: int) -> DataFrame:
@@ -252,12 +251,23 @@ def _head_pairs(mixed: DataFrame, turn: int) -> DataFrame:
     return mixed.join(heads, "bucket").where("label <> h.l2").select(F.col("set_key").alias("k1"), F.col("n").alias("n1"), "h.k2", "h.n2")
 
 
-def _cross_pairs(mixed: DataFrame, scratch: Scratch) -> DataFrame:
-    """All pairs of different components in a bucket, each led by a member outside its largest."""
+def _cross_pairs(mixed: DataFrame, classes: DataFrame, side: int, share: int, scratch: Scratch) -> DataFrame:
+    """All pairs of different components in a bucket, each led by a member outside its largest.
+
+    Two sets meet in every table of their common left and right keys; the join keeps a pair
+    only in the first of these.
+    """
     sizes = mixed.groupBy("bucket", "label").agg(F.count(F.lit(1)).alias("c"))
     largest = sizes.groupBy("bucket").agg(F.max(F.struct("c", "label")).alias("top")).select("bucket", F.col("top.label").alias("top"))
-    few = scratch.keep(mixed.join(largest, "bucket").where("label <> top").select("bucket", F.col("set_key").alias("k1"), F.col("n").alias("n1"), F.col("label").alias("l1")))
-    return few.join(mixed.select("bucket", F.col("set_key").alias("k2"), F.col("n").alias("n2"), F.col("label").alias("l2")), "bucket").where("l1 <> l2")
+    short = classes.select("set_key", F.transform("slots", lambda x: F.shiftright(x, 32).cast("int")).alias("s"))
+    rows = mixed.join(short.join(mixed.select("set_key").distinct(), "set_key", "left_semi"), "set_key")
+    few = rows.join(largest, "bucket").where("label <> top").drop("top").select("bucket", *[F.col(c).alias(f"{c}1") for c in ("n", "label", "s")], F.col("set_key").alias("k1"))
+    many = rows.select("bucket", "i", "j", *[F.col(c).alias(f"{c}2") for c in ("n", "label", "s")], F.col("set_key").alias("k2"))
+    fresh = lambda start, n: F.expr(f"not exists(zip_with(slice(s1, {start}, {n}), slice(s2, {start}, {n}), (a, b) -> a = b), x -> x)")
+    close = F.lit(100) * F.least("n1", "n2") >= share * F.greatest("n1", "n2")
+    few, many = few.alias("f"), many.alias("m")
+    met = few.join(many, (F.col("f.bucket") == F.col("m.bucket")) & (F.col("label1") != F.col("label2")) & close & fresh("1", "i") & fresh(f"{side} + 1", "j"))
+    return met.select("k1", "n1", "k2", "n2")
 
 
 def _confirm(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:

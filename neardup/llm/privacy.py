@@ -124,8 +124,11 @@ def _keyed(docs: DataFrame) -> DataFrame:
 def disclosing_terms(keyed: DataFrame, base: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame] | None:
     """(terms, holders): terms with their ``bits`` left, and the texts that hold each; None without any."""
     near = base.where("size(near) > 0").select("_h1", "_h2", F.explode_outer("near").alias("x")).select("_h1", "_h2", F.col("x.entity").alias("entity"), F.explode_outer("x.terms").alias("term")).where("term is not null")
-    both = near.distinct().groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).where(F.col("both") >= LEAST_TEXTS)
-    both = scratch.keep(both)
+    near = scratch.keep(near.distinct())
+    around = near.select("_h1", "_h2", "term").distinct().groupBy("term").agg(F.count(F.lit(1)).alias("around"))
+    both = near.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).where(F.col("both") >= LEAST_TEXTS)
+    # texts that hold the term are at least those that hold it near some entity
+    both = scratch.keep(both.join(around, "term").where(F.log2(F.col("around") / F.col("both")) <= GENERALISE_BITS).select("entity", "term", "both"))
     candidates = scratch.keep(both.select("term").distinct())
     n = candidates.count()
     if not n:

@@ -50,10 +50,9 @@ def op6_context_tree_weighting(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text", (remainder("doc_id", 7) == 2).alias("held_out"))
     docs = docs.withColumn("train", ~F.col("held_out"))
     tree = context_tree.train(docs.where("train"), scratch=scratch)
-    scored = context_tree.score(docs.withColumn("_copy", F.col("text")), tree, ["doc_id", "held_out", "train", "_copy"])
-    scored = scored.select("doc_id", "held_out", "train", "bits", F.col("_copy").alias("text"))
-    rows = unigram.unigram_scores(scored, "train", ["doc_id", "held_out", "bits"], scratch, counted=docs)
-    return rows.select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", (F.col("bits") * -math.log10(2)).alias("score"))
+    sent = spark.sparkContext.broadcast(tree)  # context_tree.CAPACITY bounds its size
+    rows = unigram.unigram_scores(docs, "train", ["doc_id", "held_out"], scratch, measure=lambda data, offsets: context_tree.text_bits(sent.value, data, offsets)[0])
+    return rows.select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", (F.col("measure") * -math.log10(2)).alias("score"))
 
 
 def op7_temperature_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
