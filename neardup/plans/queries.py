@@ -743,7 +743,7 @@ def ml_minhash_join(spark, d):
     t = canon.canonical_tokens(read_table(spark, d, "benchmark", "item_id", "text")).select("item_id", F.array_distinct(shingle.runs("tokens", 2)).alias("s"))
     v = CountVectorizer(inputCol="s", outputCol="v", binary=True).fit(t).transform(t).where(F.size("s") > 0)
     m = MinHashLSH(inputCol="v", outputCol="h", numHashTables=8, seed=3).fit(v)
-    return m.approxSimilarityJoin(v, v, 0.5, "distance").where("datasetA.item_id < datasetB.item_id").select(F.col("datasetA.item_id").alias("a"), F.col("datasetB.item_id").alias("b"), F.round("distance", 6).alias("distance"))
+    return m.approxSimilarityJoin(v, v, 0.98, "distance").where("datasetA.item_id < datasetB.item_id").select(F.col("datasetA.item_id").alias("a"), F.col("datasetB.item_id").alias("b"), F.round("distance", 6).alias("distance"))
 
 
 # ---- workloads

@@ -18,6 +18,11 @@ from neardup.streaming.filters import batch_features, windowed_counts
 CLUST = with_(FEATURES, _CLUST, select="select d.doc_id, coalesce(cluster_id, d.doc_id) as cluster_id from documents d left join comp on comp.doc_id = d.doc_id", recursive=True)
 
 
+def micros(col: str) -> F.Column:
+    """Microseconds since 1970 of a zoneless timestamp, whatever the session's zone."""
+    return F.expr(f"timestampdiff(microsecond, timestamp_ntz'1970-01-01 00:00:00', {col})")
+
+
 def events(spark, d):
     return read_table(spark, d, "events", "event_id", "ts", "user_id", "event_type", "value", "props")
 
@@ -97,7 +102,7 @@ def join_asof_events(spark, d):
 
 @query("join_interval_events", "select x.event_id as a, y.event_id as b from events x join events y on x.user_id = y.user_id and y.ts > x.ts and y.ts <= x.ts + interval 30 minutes")
 def join_interval_events(spark, d):
-    e = events(spark, d).select("event_id", "ts", "user_id", (F.unix_timestamp("ts") / 1800).cast("long").alias("bin"))
+    e = events(spark, d).select("event_id", "ts", "user_id", F.floor(micros("ts") / 1800000000).alias("bin"))
     x = e.select(F.col("event_id").alias("a"), "user_id", F.col("ts").alias("t"), F.explode(F.array("bin", F.col("bin") + 1)).alias("bin"))
     return x.join(e, ["user_id", "bin"]).where("ts > t and ts <= t + interval 30 minutes").select("a", F.col("event_id").alias("b"))
 
@@ -160,7 +165,7 @@ def win_running_duplicates(spark, d):
 @query("win_lag_events", "select event_id, epoch_us(ts) - epoch_us(lag(ts) over (partition by user_id order by ts, event_id)) as gap_us from events")
 def win_lag_events(spark, d):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    return events(spark, d).select("event_id", (F.unix_micros("ts") - F.unix_micros(F.lag("ts").over(w))).alias("gap_us"))
+    return events(spark, d).select("event_id", (micros("ts") - F.lag(micros("ts")).over(w)).alias("gap_us"))
 
 
 @query("win_ntile_length", "select doc_id, ntile(4) over (partition by lang order by n_chars, doc_id)::int as quarter from documents")
@@ -170,7 +175,7 @@ def win_ntile_length(spark, d):
 
 @query("win_range_frame", "select event_id, count(*) over (partition by user_id order by epoch_us(ts) // 1000000 range between 86400 preceding and current row) as last_day from events")
 def win_range_frame(spark, d):
-    w = Window.partitionBy("user_id").orderBy(F.unix_seconds("ts")).rangeBetween(-86400, 0)
+    w = Window.partitionBy("user_id").orderBy(F.floor(micros("ts") / 1000000)).rangeBetween(-86400, 0)
     return events(spark, d).select("event_id", F.count(F.lit(1)).over(w).alias("last_day"))
 
 
@@ -329,7 +334,7 @@ def _window_query(name: str, sql: str, **kw):
     @query(name, sql)
     def run(spark, d):
         w = windowed_counts(events(spark, d), **kw)
-        return w.select(F.unix_seconds("start").alias("start"), F.unix_seconds("end").alias("end"), "n")
+        return w.select(F.floor(micros("start") / 1000000).alias("start"), F.floor(micros("end") / 1000000).alias("end"), "n")
 
 
 _window_query("window_tumbling", "select (epoch_us(ts) // 86400000000) * 86400 as start, (epoch_us(ts) // 86400000000 + 1) * 86400 as end, count(*) as n from events group by 1, 2".replace(" as end", ' as "end"'), window="1 day")
