@@ -32,9 +32,9 @@ from pyspark.sql import functions as F
 
 from neardup.plans.scratch import Scratch
 
-CHUNK_BYTES = 32 << 20
-CHUNK_WORDS = 1 << 19
-STRETCH = 1 << 20  # tokens that are packed at once
+CHUNK_BYTES = 6 << 20
+CHUNK_WORDS = 1 << 18
+STRETCH = 1 << 18  # tokens that are packed at once
 
 #: White space as Unicode defines it (what \s means to the reference tokenizer).
 _WHITE = "\t-\r \x85\xa0  -     　"

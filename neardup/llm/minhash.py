@@ -35,6 +35,7 @@ SIDE = 22
 KEY_MINIMA = 4
 LINK_SHARE = 75  # link when 100 * intersection >= LINK_SHARE * union
 HEAD_ROUNDS = 3
+BINS = 256  # of the counts that bound an overlap
 FILTER_BITS = 22  # of the fixed bitmap that spares texts without candidates the second pass
 
 _rng = np.random.default_rng(75)
@@ -181,7 +182,7 @@ def _labels(docs: DataFrame, classes: DataFrame, side: int, width: int, share: i
     labels = tables.select("set_key", F.col("set_key").alias("label")).distinct()
     for turn in range(HEAD_ROUNDS + 1):
         mixed = _mixed_buckets(tables, labels, scratch)
-        pairs = _head_pairs(mixed, turn) if turn < HEAD_ROUNDS else _cross_pairs(mixed, classes, side, share, scratch)
+        pairs = _head_pairs(mixed, turn) if turn < HEAD_ROUNDS else _cross_pairs(mixed, classes, sets, side, share, scratch)
         pairs = pairs.where(F.lit(100) * F.least("n1", "n2") >= share * F.greatest("n1", "n2"))
         pairs = pairs.select(F.least("k1", "k2").alias("lo"), F.greatest("k1", "k2").alias("hi")).distinct()
         if tested is not None:
@@ -200,7 +201,7 @@ def _labels(docs: DataFrame, classes: DataFrame, side: int, width: int, share: i
 
 
 def _tables(classes: DataFrame, side: int) -> DataFrame:
-    """(bucket, set_key, n, i, j) for the buckets of all tables (i, j) that hold two sets or more."""
+    """(bucket, set_key, n) for the buckets of all tables that hold two sets or more."""
     slots = classes.select("set_key", F.posexplode_outer("slots").alias("slot", "value"))
     met = slots.groupBy("slot", "value").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("slot", "value")
     live = (
@@ -214,10 +215,10 @@ def _tables(classes: DataFrame, side: int) -> DataFrame:
     members = (
         live.select("set_key", "right", F.explode_outer("left").alias("l"))
         .select("set_key", "l", F.explode_outer("right").alias("r"))
-        .select(F.xxhash64("l.slot", "r.slot", "l.value", "r.value").alias("bucket"), "set_key", F.col("l.slot").cast("short").alias("i"), (F.col("r.slot") - side).cast("short").alias("j"))
+        .select(F.xxhash64("l.slot", "r.slot", "l.value", "r.value").alias("bucket"), "set_key")
     )
     busy = members.groupBy("bucket").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("bucket")
-    return members.join(busy, "bucket", "left_semi").join(classes.select("set_key", "n"), "set_key").select("bucket", "set_key", "n", "i", "j")
+    return members.join(busy, "bucket", "left_semi").join(classes.select("set_key", "n"), "set_key").select("bucket", "set_key", "n")
 
 
 def _members(docs: DataFrame, classes: DataFrame, tables: DataFrame, width: int) -> DataFrame:
@@ -251,23 +252,38 @@ def _head_pairs(mixed: DataFrame, turn: int) -> DataFrame:
     return mixed.join(heads, "bucket").where("label <> h.l2").select(F.col("set_key").alias("k1"), F.col("n").alias("n1"), "h.k2", "h.n2")
 
 
-def _cross_pairs(mixed: DataFrame, classes: DataFrame, side: int, share: int, scratch: Scratch) -> DataFrame:
-    """All pairs of different components in a bucket, each led by a member outside its largest.
+def _spread_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """How many members of each set fall into each of BINS bins."""
+    for batch in batches:
+        members = batch.column(1)
+        at = members.offsets.to_numpy().astype(np.int64)
+        row = np.repeat(np.arange(len(batch)), np.diff(at))
+        flat = members.values.to_numpy(zero_copy_only=False)[at[0] : at[-1]]
+        counts = np.bincount(row * BINS + (flat & (BINS - 1)), minlength=len(batch) * BINS).astype(np.int32)
+        ends = (np.arange(len(batch) + 1) * BINS).astype(np.int32)
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(counts))], names=["set_key", "h"])
 
-    Two sets meet in every table of their common left and right keys; the join keeps a pair
-    only in the first of these.
+
+def _cross_pairs(mixed: DataFrame, classes: DataFrame, sets: DataFrame, side: int, share: int, scratch: Scratch) -> DataFrame:
+    """All pairs of different components that meet in a table and may be linked.
+
+    Pairs meet by left key, each led by a member outside the key's largest component. The join
+    keeps a pair in its first common left key only, if a right key is common too, and if the
+    bin counts of the two sets allow the wanted overlap (an exact upper bound).
     """
-    sizes = mixed.groupBy("bucket", "label").agg(F.count(F.lit(1)).alias("c"))
-    largest = sizes.groupBy("bucket").agg(F.max(F.struct("c", "label")).alias("top")).select("bucket", F.col("top.label").alias("top"))
-    short = classes.select("set_key", F.transform("slots", lambda x: F.shiftright(x, 32).cast("int")).alias("s"))
-    rows = mixed.join(short.join(mixed.select("set_key").distinct(), "set_key", "left_semi"), "set_key")
-    few = rows.join(largest, "bucket").where("label <> top").drop("top").select("bucket", *[F.col(c).alias(f"{c}1") for c in ("n", "label", "s")], F.col("set_key").alias("k1"))
-    many = rows.select("bucket", "i", "j", *[F.col(c).alias(f"{c}2") for c in ("n", "label", "s")], F.col("set_key").alias("k2"))
-    fresh = lambda start, n: F.expr(f"not exists(zip_with(slice(s1, {start}, {n}), slice(s2, {start}, {n}), (a, b) -> a = b), x -> x)")
-    close = F.lit(100) * F.least("n1", "n2") >= share * F.greatest("n1", "n2")
-    few, many = few.alias("f"), many.alias("m")
-    met = few.join(many, (F.col("f.bucket") == F.col("m.bucket")) & (F.col("label1") != F.col("label2")) & close & fresh("1", "i") & fresh(f"{side} + 1", "j"))
-    return met.select("k1", "n1", "k2", "n2")
+    who = scratch.keep(mixed.select("set_key", "n", "label").distinct())
+    counts = sets.join(who.select("set_key"), "set_key", "left_semi").select("set_key", "members").mapInArrow(_spread_counts, "set_key binary, h array<int>")
+    short = classes.join(who.select("set_key"), "set_key", "left_semi").select("set_key", "slots", F.transform("slots", lambda x: F.shiftright(x, 32).cast("int")).alias("s"))
+    rows = who.join(short, "set_key").join(counts, "set_key").select("set_key", "n", "label", "s", "h", F.posexplode_outer(F.slice("slots", 1, side)).alias("i", "value"))
+    rows = scratch.keep(rows)
+    sizes = rows.groupBy("i", "value", "label").agg(F.count(F.lit(1)).alias("c"))
+    largest = sizes.groupBy("i", "value").agg(F.max(F.struct("c", "label")).alias("top")).select("i", "value", F.col("top.label").alias("top"))
+    few = rows.join(largest, ["i", "value"]).where("label <> top").select("i", "value", *[F.col(c).alias(f"{c}1") for c in ("n", "label", "s", "h")], F.col("set_key").alias("k1")).alias("f")
+    many = rows.select(F.col("i").alias("i2"), F.col("value").alias("value2"), *[F.col(c).alias(f"{c}2") for c in ("n", "label", "s", "h")], F.col("set_key").alias("k2")).alias("m")
+    equal = lambda start, n: f"exists(zip_with(slice(s1, {start}, {n}), slice(s2, {start}, {n}), (a, b) -> a = b), x -> x)"
+    most = "aggregate(zip_with(h1, h2, (a, b) -> least(a, b)), 0, (a, x) -> a + x)"
+    fits = f"label1 <> label2 and 100 * least(n1, n2) >= {share} * greatest(n1, n2) and not {equal('1', 'i')} and {equal(side + 1, side)} and (100 + {share}) * {most} >= {share} * (n1 + n2)"
+    return few.join(many, (F.col("i") == F.col("i2")) & (F.col("value") == F.col("value2")) & F.expr(fits)).select("k1", "n1", "k2", "n2")
 
 
 def _confirm(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
