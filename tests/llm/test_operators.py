@@ -93,14 +93,14 @@ def valid(kind, found):
 
 def test_personal_data(spark):
     texts = ["mail a.b@c-d.org, b@x.y_z@q.rs 10.0.0.255 10.0.0.256 1.2.3.4.5", "Ü +1 (555) 010-9999 4111 1111 1111 1111 4111-1111-1111-1112", None, "", "+12 9@", "0001.02.3.4", "4" * 40, "a" * 20000 + "@", "1" * 20000]
-    texts += [f"note {k} about zyzzyva near jane@corp.example today {'abcdefgh'[k]}{'abcdefgh'[k] * 5}" for k in range(5)]
+    texts += [f"note {k} about zyzzyva near jane@corp.example today {'abcdefgh'[k]}{'abcdefgh'[k] * 5}" for k in range(5)] + ["pay 4111 1111 1111 1111."]
     found = privacy.find_personal_data(docs(spark, [(i, t, "a") for i, t in enumerate(texts)]))
     got = {r["doc_id"]: r for r in privacy.digest(found).collect()}
     for i, t in enumerate(texts):
         want = ",".join(f"{k}:{m.start()}:{m.end()}" for k, p in PERSONAL.items() for m in re.finditer(p, t or "") if valid(k, m[0]))
         assert got[i]["base_sha256"] == hashlib.sha256(want.encode()).hexdigest() and got[i]["spans"].startswith(want)
     assert got[2]["base_sha256"] == hashlib.sha256(b"").hexdigest() and got[3]["spans"] == ""
-    assert got[0]["n_email"] == 3 and got[0]["n_ip"] == 2 and got[1]["n_card"] == 1 and got[5]["n_ip"] == 1 and got[6]["n_card"] == 0
+    assert got[0]["n_email"] == 3 and got[0]["n_ip"] == 2 and got[14]["n_card"] == 1 and got[5]["n_ip"] == 1 and got[6]["n_card"] == 0
     assert all("term" in got[i]["spans"] for i in range(9, 14))
     clean = {r["doc_id"]: r["text"] for r in privacy.sanitise(docs(spark, [(i, t, "a") for i, t in enumerate(texts)])).collect()}
     assert clean[2] is None and "zyzzyva" not in clean[9] and "[EMAIL]" in clean[9]
