@@ -12,6 +12,7 @@ from neardup.functions.permute import LinearPermutations, MixPermutations
 from neardup.operators import cluster, features, resemblance, sketch
 from neardup.operators.sets import SetConfig, element_set, shingle_set
 from neardup.plans import acceptance as acc
+import neardup.plans.surroundings  # noqa: F401
 from neardup.plans.queries import ORACLES, QUERIES
 from neardup.streaming.filters import filter_batch, index_filter
 
