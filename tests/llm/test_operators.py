@@ -6,6 +6,7 @@ import re
 import struct
 import zlib
 
+import numpy as np
 from neardup import _tokenizer_assets as P
 import pytest
 import tiktoken
@@ -208,3 +209,24 @@ def test_top_k(spark):
             best = sorted((-sum(x * y for x, y in zip(a, b)), c) for c, b in data if c != q)[:5]
             want += [(q, n + 1, c, -s) for n, (s, c) in enumerate(best)]
     assert sorted(got) == sorted(want)
+
+
+def test_tree_does_not_depend_on_block_size(monkeypatch):
+    """Node lookups and code lengths are alike for any number of nodes or grams worked on at once."""
+    data = np.frombuffer(("some words come again and some words do not " * 30).encode(), np.uint8)
+    stream, at, _ = context_tree.coded(data, np.array([0, 700, len(data)]))
+    gram, n = np.unique(context_tree.grams(stream, at), return_counts=True)
+    cells = []
+    for d in range(context_tree.DEPTH + 1):
+        key, m = context_tree._sum_by(gram & np.uint64((1 << 8 * (d + 1)) - 1), n)
+        cells.append((key >> np.uint64(8), (key & np.uint64(255)).astype(np.int64), m))
+    asked = np.concatenate((gram, gram + np.uint64(1)))
+    found = []
+    for block in (7, 1 << 16):
+        monkeypatch.setattr(context_tree, "AT_ONCE", block)
+        tree = context_tree.build(cells)
+        assert (tree.find(tree.keys) == np.arange(len(tree.keys))).all()
+        found.append(tree.code_lengths(asked))
+    assert np.array_equal(*found)
+    assert found[0][: len(gram)].mean() < found[0][len(gram) :].mean()
+    assert len(tree.code_lengths(gram[:0])) == 0
