@@ -49,10 +49,10 @@ def op6_context_tree_weighting(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "language-model")
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text", (remainder("doc_id", 7) == 2).alias("held_out"))
     docs = docs.withColumn("train", ~F.col("held_out"))
-    tree = context_tree.train(docs.where("train"), scratch=scratch)
-    sent = spark.sparkContext.broadcast(tree)  # context_tree.CAPACITY bounds its size
-    rows = unigram.unigram_scores(docs, "train", ["doc_id", "held_out"], scratch, measure=lambda data, offsets: context_tree.text_bits(sent.value, data, offsets)[0])
-    return rows.select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", (F.col("measure") * -math.log10(2)).alias("score"))
+    model = context_tree.train(docs.where("train"), scratch=scratch)
+    bits = context_tree.score(docs, model, [], placed=True, chunk_bytes=unigram.CHUNK_BYTES).select("chunk", "place", "bits")
+    rows = unigram.unigram_scores(docs, "train", ["doc_id", "held_out"], scratch, placed=True).join(bits, ["chunk", "place"])
+    return rows.select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", (F.col("bits") * -math.log10(2)).alias("score"))
 
 
 def op7_temperature_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

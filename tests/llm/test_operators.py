@@ -230,3 +230,31 @@ def test_tree_does_not_depend_on_block_size(monkeypatch):
     assert np.array_equal(*found)
     assert found[0][: len(gram)].mean() < found[0][len(gram) :].mean()
     assert len(tree.code_lengths(gram[:0])) == 0
+
+
+def test_no_context_is_cut(spark, tmp_path):
+    """The distributed model codes a text as the whole tree does, with every context seen twice, over any chunks."""
+    rng = random.Random(5)
+    texts = [" ".join("".join(rng.choice("abcdefghijklmnop") for _ in range(5)) for _ in range(400)) for _ in range(60)]
+    rows = [(i, t, "a") for i, t in enumerate([*texts, *texts[:30], None])]
+    df = files(spark, tmp_path, rows)
+    joined = "\n".join(t or "" for _, t, _ in rows)
+    at = np.concatenate(([0], np.cumsum([len(t or "") + 1 for _, t, _ in rows])))
+    at[-1] -= 1
+    stream, where, _ = context_tree.coded(np.frombuffer(joined.encode(), np.uint8), at)
+    every = context_tree.grams(stream, where)
+    gram, n = np.unique(every, return_counts=True)
+    cells = []
+    for d in range(context_tree.DEPTH + 1):
+        key, m = context_tree._sum_by(gram & np.uint64((1 << 8 * (d + 1)) - 1), n)
+        total = np.bincount(np.unique(key >> np.uint64(8), return_inverse=True)[1], m)[np.unique(key >> np.uint64(8), return_inverse=True)[1]]
+        key, m = (key[total > 1], m[total > 1]) if d >= context_tree.SHARED else (key, m)
+        cells.append((key >> np.uint64(8), (key & np.uint64(255)).astype(np.int64), m))
+    bits = context_tree.build(cells).code_lengths(every)
+    want = {i: bits[a:b].sum() for (i, *_), a, b in zip(rows, where[:-1], where[1:])}
+    model = context_tree.train(df)
+    kept = [k for r in model.runs.collect() for k in context_tree.unvarint(np.frombuffer(r["n"], np.uint8)).tolist()]
+    assert len(kept) == len(gram) and sum(kept) == len(every)
+    for size in (3000, 1 << 24):
+        got = {r["doc_id"]: r["bits"] for r in context_tree.score(df, model, ["doc_id"], chunk_bytes=size).collect()}
+        assert got == pytest.approx(want, rel=1e-5)
