@@ -1,18 +1,20 @@
 """Information-theoretic sanitisation of personal data, in DataFrame functions only.
 
 Base spans come from four patterns. Every base value that occurs is a protected entity. For
-an entity e and a term t near it, over distinct texts,
+an entity e and a term t, over distinct texts,
 
     PMI(e; t) = log2(p(e | t) / p(e)),    IC(e) = -log2 p(e),
 
-so t discloses e up to IC(e) - PMI(e; t) = -log2 p(e | t) bits. A term seen near e in at
-least ``LEAST_TEXTS`` distinct texts that leaves at most ``GENERALISE_BITS`` bits is
-generalised, at most ``REMOVE_BITS`` bits removed, wherever it stands. Terms are lower-cased
-runs of four letters or more, up to ``WINDOW`` of them on either side of the entity.
+so t discloses e up to IC(e) - PMI(e; t) = -log2 p(e | t) bits. A term of the texts of some e
+that leaves at most ``GENERALISE_BITS`` bits is generalised, at most ``REMOVE_BITS`` bits
+removed, wherever it stands outside of base spans. Terms are lower-cased runs of letters;
+they and the entities of a whole text occur together. One text is enough: an entity that
+stands nowhere else is disclosed by every term that stands in no other text.
 
 Texts are identified by a 128-bit hash, so copies count once, and ids may be null or repeat.
-Statistics cover all rows. Term counts are filtered by the candidate terms first; those are
-broadcast only if they are at most ``BROADCAST_TERMS``, else counted and then joined.
+Statistics cover all rows. Only entities of two texts or more are paired with terms; any
+other one adds a count of one to all terms of its text. Terms that also stand in texts
+without an entity are broadcast to find these only if they are at most ``BROADCAST_TERMS``.
 """
 
 from __future__ import annotations
@@ -23,9 +25,6 @@ from pyspark.sql import functions as F
 from neardup.plans.scratch import Scratch
 
 KINDS = ("email", "ip", "card", "phone")
-WINDOW = 8
-WINDOW_CHARS = 160
-LEAST_TEXTS = 3
 GENERALISE_BITS = 1.0
 REMOVE_BITS = 0.15
 BROADCAST_TERMS = 100_000
@@ -40,7 +39,7 @@ _PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 _HINT = {"email": r"@", "ip": r"[0-9]\.[0-9]", "card": r"[0-9]", "phone": r"\+[0-9]"}
-_TERM = r"\p{L}{4,}+"
+_TERM = r"\p{L}++"
 _SPAN = "array<struct<kind:string,start:int,end:int,value:string>>"
 
 
@@ -102,14 +101,8 @@ def joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"], s["end"])), ",")
 
 
-def _near(text: Column, s: Column) -> Column:
-    """Terms on either side of a span; a word cut by the window's edge is left out."""
-    words = lambda t: F.regexp_extract_all(t, F.lit(_TERM), F.lit(0))
-    begin = F.greatest(s["start"] - WINDOW_CHARS, F.lit(0))
-    left = F.regexp_replace(F.substring(text, begin + 1, s["start"] - begin), r"^\p{L}+", "")
-    right = F.regexp_replace(F.substring(text, s["end"] + 1, F.lit(WINDOW_CHARS)), r"\p{L}+$", "")
-    near = F.concat(F.slice(F.reverse(words(left)), 1, WINDOW), F.slice(words(right), 1, WINDOW))
-    return F.array_distinct(F.transform(near, lambda w: F.lower(w)))
+def _terms(text: str) -> Column:
+    return F.array_distinct(F.transform(F.regexp_extract_all(text, F.lit(_TERM), F.lit(0)), lambda w: F.lower(w)))
 
 
 def _entity(s: Column) -> Column:
@@ -123,27 +116,34 @@ def _keyed(docs: DataFrame) -> DataFrame:
 
 def disclosing_terms(keyed: DataFrame, base: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame] | None:
     """(terms, holders): terms with their ``bits`` left, and the texts that hold each; None without any."""
-    near = base.where("size(near) > 0").select("_h1", "_h2", F.explode_outer("near").alias("x")).select("_h1", "_h2", F.col("x.entity").alias("entity"), F.explode_outer("x.terms").alias("term")).where("term is not null")
-    near = scratch.keep(near.distinct())
-    around = near.select("_h1", "_h2", "term").distinct().groupBy("term").agg(F.count(F.lit(1)).alias("around"))
-    both = near.groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).where(F.col("both") >= LEAST_TEXTS)
-    # texts that hold the term are at least those that hold it near some entity
-    both = scratch.keep(both.join(around, "term").where(F.log2(F.col("around") / F.col("both")) <= GENERALISE_BITS).select("entity", "term", "both"))
-    candidates = scratch.keep(both.select("term").distinct())
-    n = candidates.count()
+    texts = ["_h1", "_h2"]
+    words = keyed.select(*texts, _terms("_text").alias("w"))
+    inside = base.where("size(entities) > 0").select(*texts, "entities").dropDuplicates(texts)
+    inside = scratch.keep(words.join(inside, texts).dropDuplicates(texts))
+    each = scratch.keep(inside.select(*texts, F.explode("w").alias("term")))
+    if not each.take(1):
+        return None
+    entities = inside.select(*texts, F.explode("entities").alias("entity"))
+    recurring = entities.join(entities.groupBy("entity").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("entity"), "entity")
+    both = recurring.join(each, texts).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).groupBy("term").agg(F.max("both").alias("both"))
+    around = each.groupBy("term").agg(F.count(F.lit(1)).alias("around")).join(both, "term", "left").withColumn("both", F.coalesce("both", F.lit(1)))
+    # texts that hold the term are at least those that hold it beside some entity
+    around = scratch.keep(around.where(F.log2(F.col("around") / F.col("both")) <= GENERALISE_BITS))
+    rows = words.select(F.explode("w").alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("rows"))
+    copies = keyed.groupBy(*texts).agg(F.count(F.lit(1)).alias("copies")).where("copies > 1")
+    more = words.join(copies, texts).dropDuplicates(texts).select(F.explode("w").alias("term"), "copies").groupBy("term").agg(F.sum(F.col("copies") - 1).alias("more"))
+    df = (F.col("rows") - F.coalesce("more", F.lit(0))).alias("df")
+    terms = around.join(rows, "term").join(more, "term", "left").select("term", "around", "both", df)
+    terms = scratch.keep(terms.withColumn("bits", F.round(F.log2(F.col("df") / F.col("both")), 9)).where(F.col("bits") <= GENERALISE_BITS))
+    n, wider = terms.agg(F.count(F.lit(1)), F.count(F.when(F.col("df") > F.col("around"), 1))).first()
     if not n:
         return None
-    words = keyed.select("_h1", "_h2", F.array_distinct(F.transform(F.regexp_extract_all("_text", F.lit(_TERM), F.lit(0)), lambda w: F.lower(w))).alias("w"))
-    words = words.select("_h1", "_h2", F.explode_outer("w").alias("term"))
-    if n <= BROADCAST_TERMS:
-        held = scratch.keep(words.join(F.broadcast(candidates), "term", "left_semi").distinct())
-    else:
-        held = scratch.keep(words.distinct().join(candidates, "term", "left_semi"))
-    df = held.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
-    left = F.round(F.log2(F.col("df") / F.col("both")), 9)
-    terms = both.join(df, "term").groupBy("term").agg(F.min(left).alias("bits")).where(F.col("bits") <= GENERALISE_BITS)
-    terms = scratch.keep(terms)
-    return (terms, held) if terms.take(1) else None
+    held = each.join(terms.select("term"), "term").select("term", *texts)
+    if wider:
+        outside = terms.where("df > around").select("term")
+        outside = F.broadcast(outside) if wider <= BROADCAST_TERMS else outside
+        held = held.union(words.select(*texts, F.explode("w").alias("term")).join(outside, "term").select("term", *texts)).distinct()
+    return terms.select("term", "bits"), held
 
 
 def find_personal_data(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
@@ -156,8 +156,7 @@ def find_personal_data(docs: DataFrame, scratch: Scratch | None = None) -> DataF
     scratch = scratch or Scratch(docs.sparkSession, "privacy")
     keyed = _keyed(docs.select("doc_id", "text"))
     spotted = keyed.select("doc_id", "_h1", "_h2", "_text", base_spans("_text").alias("base"))
-    near = F.transform("base", lambda s: F.struct(_entity(s).alias("entity"), _near(F.col("_text"), s).alias("terms")))
-    base = scratch.keep(spotted.select("doc_id", "_h1", "_h2", "base", F.when(F.size("base") > 0, near).alias("near")))
+    base = scratch.keep(spotted.select("doc_id", "_h1", "_h2", "base", F.array_distinct(F.transform("base", _entity)).alias("entities")))
     found = disclosing_terms(keyed, base, scratch)
     none = F.expr(f"cast(array() as {_SPAN})")
     if found is None:
@@ -170,7 +169,8 @@ def find_personal_data(docs: DataFrame, scratch: Scratch | None = None) -> DataF
         spans, lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end"), F.when(F.element_at("_map", F.lower(s["value"])) <= REMOVE_BITS, "").otherwise("[TERM]").alias("value"))
     )
     located = scratch.keep(texts.select("_h1", "_h2", spans.alias("terms")))
-    return base.join(located, ["_h1", "_h2"], "left").select("doc_id", "base", F.coalesce("terms", none).alias("terms"), "_h1", "_h2")
+    outside = F.filter("terms", lambda s: ~F.exists("base", lambda b: (s["start"] < b["end"]) & (b["start"] < s["end"])))
+    return base.join(located, ["_h1", "_h2"], "left").select("doc_id", "base", F.coalesce(outside, none).alias("terms"), "_h1", "_h2")
 
 
 def sanitise(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:

@@ -258,3 +258,13 @@ def test_no_context_is_cut(spark, tmp_path):
     for size in (3000, 1 << 24):
         got = {r["doc_id"]: r["bits"] for r in context_tree.score(df, model, ["doc_id"], chunk_bytes=size).collect()}
         assert got == pytest.approx(want, rel=1e-5)
+
+
+def test_terms_of_a_value_that_stands_once(spark):
+    """No repeated value: terms of its text alone go, far from it too, common ones and base spans stay."""
+    far = "common " * 60
+    texts = [f"qwyx {far} mail jo.quux@corp.example", f"{far} mail", f"{far} vlorp", f"qwyx {far} mail jo.quux@corp.example", f"card {far} mail ab@corp.example vlorp", f"{far} vlorp mail"]
+    rows = docs(spark, [(i, t, "a") for i, t in enumerate(texts)])
+    clean = {r["doc_id"]: r["text"] for r in privacy.sanitise(rows).collect()}
+    assert clean[0] == clean[3] == f" {far} mail [EMAIL]"
+    assert clean[4] == f" {far} mail [EMAIL] vlorp" and all(clean[i] == texts[i] for i in (1, 2, 5))
