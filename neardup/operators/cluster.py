@@ -51,15 +51,14 @@ def bucket_links(listed: DataFrame) -> DataFrame:
 def components(edges: DataFrame, vertices: DataFrame | None = None, engine: str = "star") -> DataFrame:
     """(doc_id, cluster_id): the smallest id of each component; with ``vertices``, singletons too.
 
-    ``star`` is distributed; ``driver`` is a union-find that refuses more than DRIVER_LINKS links.
+    ``star`` is distributed; ``driver`` is a union-find for at most DRIVER_LINKS links, more of
+    them go to ``star``.
     """
     spark = edges.sparkSession
-    if engine == "star":
+    rows = edges.select("a", "b").limit(DRIVER_LINKS + 1).collect() if engine == "driver" else []
+    if engine == "star" or len(rows) > DRIVER_LINKS:
         found = star_components(edges, "a", "b", "doc_id", "cluster_id")
     elif engine == "driver":
-        rows = edges.select("a", "b").limit(DRIVER_LINKS + 1).collect()
-        if len(rows) > DRIVER_LINKS:
-            raise ValueError("too many links for the driver; use the star engine")
         parent: dict = {}
 
         def find(x):

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from neardup.functions.fingerprint import md5_60
 from neardup.operators.cluster import bucket_links, components, inverted, shared_pairs
+from neardup.plans.scratch import Scratch
 
 
 def _checked(k: int, s: int, r: int = 1) -> None:
@@ -67,26 +68,35 @@ def near_duplicate_links(feats: DataFrame, k: int, r: int = 2, id_col: str = "do
     return bucket_links(feature_rows(feats, id_col) if r == 1 else super_features(feats, k, r, id_col))
 
 
+def greedily_dropped(pairs: DataFrame) -> DataFrame:
+    """(id) of the documents that the greedy policy drops, in distributed rounds.
+
+    A document without smaller undecided neighbours is kept and drops its neighbours; what
+    remains is links between undecided documents, fewer each round. Equal neighbourhoods are
+    decided in one round; a chain of n links takes n / 2.
+    """
+    scratch = Scratch(pairs.sparkSession, "greedy")
+    now = scratch.keep(pairs.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+    gone = None
+    while now.take(1):
+        first = now.join(now.select(F.col("b").alias("a")).distinct(), "a", "left_anti")
+        dropped = scratch.keep(first.select("b").distinct())
+        left = scratch.keep(now.join(dropped, "b", "left_anti").join(dropped.withColumnRenamed("b", "a"), "a", "left_anti"))
+        scratch.free(now)
+        now, gone = left, dropped if gone is None else gone.union(dropped)
+    return (now.select("b") if gone is None else gone).withColumnRenamed("b", "id")
+
+
 def keep_representatives(docs: DataFrame, pairs: DataFrame, policy: str = "component", id_col: str = "doc_id") -> DataFrame:
     """The documents left after removal.
 
     ``component``: the smallest id of each component. ``greedy``: ids in order, each kept
-    unless it was accepted as a near-duplicate of a kept one (a driver loop over the accepted
-    pairs; it refuses more than cluster.DRIVER_LINKS of them).
+    unless it was accepted as a near-duplicate of a kept one.
     """
     if policy == "component":
         gone = components(pairs.select("a", "b")).where("doc_id <> cluster_id").select(F.col("doc_id").alias(id_col))
     elif policy == "greedy":
-        from neardup.operators.cluster import DRIVER_LINKS
-
-        rows = pairs.select("a", "b").orderBy("b", "a").limit(DRIVER_LINKS + 1).collect()
-        if len(rows) > DRIVER_LINKS:
-            raise ValueError("too many pairs for the greedy policy; use components")
-        dropped: set = set()
-        for x in rows:
-            if x["a"] not in dropped:
-                dropped.add(x["b"])
-        gone = docs.sparkSession.createDataFrame([(x,) for x in sorted(dropped)], f"{id_col} long")
+        gone = greedily_dropped(pairs).withColumnRenamed("id", id_col)
     else:
         raise ValueError("policy is component or greedy")
     return docs.join(gone, id_col, "left_anti")

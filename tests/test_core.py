@@ -130,6 +130,21 @@ def test_components_and_removal(spark):
     assert sorted(r[0] for r in features.keep_representatives(docs, pairs, "greedy").collect()) == [1, 3]
 
 
+def test_links_beyond_the_drivers_bound(spark, monkeypatch):
+    monkeypatch.setattr(cluster, "DRIVER_LINKS", 20)
+    rng = random.Random(6)
+    links = sorted({tuple(sorted(rng.sample(range(40), 2))) for _ in range(60)})
+    pairs = spark.createDataFrame(links, "a long, b long")
+    dropped = set()
+    for a, b in sorted(links, key=lambda x: x[::-1]):
+        if a not in dropped:
+            dropped.add(b)
+    got = features.keep_representatives(spark.range(40).withColumnRenamed("id", "doc_id"), pairs, "greedy")
+    assert {r[0] for r in got.collect()} == set(range(40)) - dropped
+    star = sorted(map(tuple, cluster.components(pairs).collect()))
+    assert sorted(map(tuple, cluster.components(pairs, engine="driver").collect())) == star
+
+
 def test_stream_equals_batches(spark, tmp_path):
     docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").orderBy("doc_id")
     parts = [docs.where(f"doc_id % 3 = {i}") for i in range(3)]
