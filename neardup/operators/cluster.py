@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from neardup.operators.components import star_components
+from neardup.plans.scratch import Scratch
 
 DRIVER_LINKS = 100_000
 
@@ -87,7 +88,8 @@ def cluster_sketches(sketches: DataFrame, t: int, rho0: float = 0.5, vertices: D
 def smallest_neighbour_roots(edges: DataFrame) -> DataFrame:
     """(doc_id, root): where the chain of smallest neighbours ends, by one recursive SQL query.
 
-    Each vertex has one parent, so the recursion ends; roots of one component can differ.
+    Each vertex has one parent, so the recursion ends; roots of one component can differ and
+    vertices without a smaller neighbour are left out. ``sql_components`` gives the components.
     """
     return edges.sparkSession.sql(
         """with recursive par as (
@@ -96,3 +98,27 @@ def smallest_neighbour_roots(edges: DataFrame) -> DataFrame:
            select id as doc_id, min(spot) as root from rec group by id""",
         e=edges,
     )
+
+
+def sql_components(edges: DataFrame) -> DataFrame:
+    """(doc_id, cluster_id): the smallest id of each component, by SQL in rounds.
+
+    Every vertex takes its smallest smaller neighbour as parent, parents are doubled until
+    they are roots, and links are drawn anew between roots until none is left. The smallest
+    vertex of a component is never moved, so it is the last root.
+    """
+    spark = edges.sparkSession
+    scratch = Scratch(spark, "sql-components")
+    now = scratch.keep(spark.sql("select distinct least(a, b) as a, greatest(a, b) as b from {e} where a <> b", e=edges))
+    found = scratch.keep(spark.sql("select a as doc_id, a as cluster_id from {e} union select b, b from {e}", e=now))
+    while now.take(1):
+        par = scratch.keep(spark.sql("select b as id, min(a) as up from {e} group by b", e=now))
+        while True:
+            after = scratch.keep(spark.sql("select p.id, coalesce(q.up, p.up) as up, q.up is not null as moved from {p} p left join {p} q on q.id = p.up", p=par))
+            par = after.select("id", "up")
+            if not after.where("moved").take(1):
+                break
+        found = scratch.keep(spark.sql("select f.doc_id, coalesce(p.up, f.cluster_id) as cluster_id from {f} f left join {p} p on p.id = f.cluster_id", f=found, p=par))
+        ends = "select coalesce(p.up, e.a) as x, coalesce(q.up, e.b) as y from {e} e left join {p} p on p.id = e.a left join {p} q on q.id = e.b"
+        now = scratch.keep(spark.sql(f"select distinct least(x, y) as a, greatest(x, y) as b from ({ends}) where x <> y", e=now, p=par))
+    return found

@@ -441,6 +441,11 @@ def sql_recursive_components(spark, d):
     return cluster.smallest_neighbour_roots(kept(spark, sketch_links(spark, d)))
 
 
+@query("sql_components", ORACLES["components"])
+def sql_components(spark, d):
+    return cluster.sql_components(kept(spark, sketch_links(spark, d)))
+
+
 @query("components_driver", ORACLES["components"])
 def components_driver(spark, d):
     return cluster.components(sketch_links(spark, d), engine="driver")

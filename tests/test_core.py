@@ -130,6 +130,16 @@ def test_components_and_removal(spark):
     assert sorted(r[0] for r in features.keep_representatives(docs, pairs, "greedy").collect()) == [1, 3]
 
 
+def test_sql_components_are_whole(spark):
+    rng = random.Random(9)
+    links = [(1, 5), (3, 5), *((100 + i, 101 + i) for i in range(130)), *(tuple(rng.sample(range(300, 360), 2)) for _ in range(45)), (7, 7)]
+    edges = spark.createDataFrame(links, "a long, b long")
+    got = {r["doc_id"]: r["cluster_id"] for r in cluster.sql_components(edges).collect()}
+    assert got[1] == got[3] == got[5] == 1
+    assert got == {r["doc_id"]: r["cluster_id"] for r in cluster.components(edges).collect()}
+    assert "sql_components" in QUERIES and ORACLES["sql_components"] == ORACLES["components"]
+
+
 def test_links_beyond_the_drivers_bound(spark, monkeypatch):
     monkeypatch.setattr(cluster, "DRIVER_LINKS", 20)
     rng = random.Random(6)
