@@ -23,7 +23,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from neardup.llm import kernels as K
@@ -113,20 +113,25 @@ def _signatures(side: int, width: int):
                 ends = np.concatenate(([0], np.cumsum(np.where(n > 0, 2 * side, 0)))).astype(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(slots.reshape(-1).view(np.int64)))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(r0, r1 - r0), pa.array(n.astype(np.int64)), _binary(key), lists],
-                    names=["doc_id", "n_shingles", "set_key", "slots"],
+                    [batch.column(0).slice(r0, r1 - r0), pa.array(n.astype(np.int64)), _binary(key), lists, *(c.slice(r0, r1 - r0) for c in batch.columns[2:])],
+                    names=["doc_id", "n_shingles", "set_key", "slots", "h1", "h2"],
                 )
 
     return run
 
 
 def signatures(docs: DataFrame, side: int = SIDE, width: int = SHINGLE_WORDS) -> DataFrame:
-    """(doc_id, n_shingles, set_key, slots): the left keys, then the right keys, of each set."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(
-        _signatures(side, width), "doc_id long, n_shingles long, set_key binary, slots array<long>"
+    """(doc_id, n_shingles, set_key, slots, h1, h2): the left keys, then the right keys, of each set, and the text's hash."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *_text_hash()).mapInArrow(
+        _signatures(side, width), "doc_id long, n_shingles long, set_key binary, slots array<long>, h1 long, h2 long"
     )
 
 
+def _text_hash(names: tuple[str, str] = ("h1", "h2")) -> list[Column]:
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    return [F.xxhash64(text).alias(names[0]), F.xxhash64(text, F.lit(17)).alias(names[1])]
+
+
 def _full_sets(bitmap: bytes, width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         wanted = np.unpackbits(np.frombuffer(bitmap, np.uint8)).astype(bool)
@@ -158,6 +163,17 @@ def near_duplicates(
     table gives an empty result.
     """
     scratch = scratch or Scratch(docs.sparkSession, "minhash")
+    signed, tops = _tops(docs, side, width, share, scratch)
+    smallest = tops.groupBy("label").agg(F.min("first_id").alias("component_id"))
+    found = scratch.keep(tops.join(smallest, "label").select("set_key", "component_id"))
+    rows = signed.select("doc_id", "n_shingles", "set_key")
+    joined = rows.where("n_shingles > 0").join(found, "set_key").select("doc_id", "n_shingles", "component_id", "set_key")
+    alone = rows.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"), "set_key")
+    return joined.union(alone).select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"), "set_key")
+
+
+def _tops(docs: DataFrame, side: int, width: int, share: int, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
+    """The signatures of all rows, and (set_key, first_id, label) of all classes of equal sets."""
     signed = scratch.keep(signatures(docs, side, width))
     classes = scratch.keep(
         signed.where("n_shingles > 0")
@@ -165,13 +181,7 @@ def near_duplicates(
         .agg(F.min("doc_id").alias("first_id"), F.max("n_shingles").alias("n"), F.first("slots").alias("slots"))
     )
     labels = _labels(docs, classes, side, width, share, scratch)
-    tops = classes.select("set_key", "first_id").join(labels, "set_key", "left").select("set_key", "first_id", F.coalesce("label", "set_key").alias("label"))
-    smallest = tops.groupBy("label").agg(F.min("first_id").alias("component_id"))
-    found = scratch.keep(tops.join(smallest, "label").select("set_key", "component_id"))
-    rows = signed.select("doc_id", "n_shingles", "set_key")
-    joined = rows.where("n_shingles > 0").join(found, "set_key").select("doc_id", "n_shingles", "component_id", "set_key")
-    alone = rows.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"), "set_key")
-    return joined.union(alone).select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"), "set_key")
+    return signed, classes.select("set_key", "first_id").join(labels, "set_key", "left").select("set_key", "first_id", F.coalesce("label", "set_key").alias("label"))
 
 
 def _labels(docs: DataFrame, classes: DataFrame, side: int, width: int, share: int, scratch: Scratch) -> DataFrame:
@@ -297,15 +307,18 @@ def _confirm(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
 def representatives(docs: DataFrame, side: int = SIDE, width: int = SHINGLE_WORDS, share: int = LINK_SHARE, scratch: Scratch | None = None) -> DataFrame:
     """The rows of ``docs`` that stand for their component, with all columns.
 
-    A component keeps the rows with its smallest doc_id; of equal rows among them (same id and
-    text) one stays. Documents without words all stay, and so do components without any id.
+    A component keeps one row: that with its smallest doc_id (null ids come last), and among
+    several texts of that id the one with the smallest hash. The choice falls on (doc_id, text),
+    so another row of the same id is judged by its own text. Documents without words all stay.
     """
     scratch = scratch or Scratch(docs.sparkSession, "minhash")
-    found = scratch.keep(near_duplicates(docs, side, width, share, scratch))
-    gone = found.where("not kept and doc_id is not null").select(F.col("doc_id").alias("_gone"), "set_key").distinct()
-    often = found.where("kept and n_shingles > 0 and doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col("doc_id").alias("_often"))
-    often = scratch.keep(often)
-    if not often.take(1):
-        return docs.join(gone.select("_gone").distinct(), F.col("doc_id") == F.col("_gone"), "left_anti")
-    rows = docs.withColumn("_key", F.sha2(F.coalesce(F.col("text").cast("string"), F.lit("")), 256))
-    return rows.dropDuplicates(["doc_id", "_key"]).join(gone.select("_gone").distinct(), F.col("doc_id") == F.col("_gone"), "left_anti").select(*docs.columns)
+    signed, tops = _tops(docs, side, width, share, scratch)
+    rows = signed.where("n_shingles > 0").join(tops.select("set_key", "label"), "set_key")
+    best = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "h1", "h2")).alias("best")
+    chosen = rows.groupBy("label").agg(best).select(F.col("best.doc_id").alias("_chosen"), F.col("best.h1").alias("_c1"), F.col("best.h2").alias("_c2"))
+    chosen = scratch.keep(chosen)
+    worded = F.coalesce(F.col("text").cast("string"), F.lit("")).rlike(r"[^\x20\x09-\x0D]")
+    keyed = docs.where(worded).select("*", F.col("doc_id").cast("long").alias("_id"), *_text_hash(("_t1", "_t2")))
+    same = F.col("_id").eqNullSafe(F.col("_chosen")) & (F.col("_t1") == F.col("_c1")) & (F.col("_t2") == F.col("_c2"))
+    kept = keyed.join(chosen, same, "left_semi").dropDuplicates(["_id", "_t1", "_t2"]).select(*docs.columns)
+    return kept.union(docs.where(~worded))

@@ -268,3 +268,13 @@ def test_terms_of_a_value_that_stands_once(spark):
     clean = {r["doc_id"]: r["text"] for r in privacy.sanitise(rows).collect()}
     assert clean[0] == clean[3] == f" {far} mail [EMAIL]"
     assert clean[4] == f" {far} mail [EMAIL] vlorp" and all(clean[i] == texts[i] for i in (1, 2, 5))
+
+
+def test_representatives_are_rows(spark):
+    """Repeated and null ids: the decision falls on a row's own text; wordless rows stay."""
+    rng = random.Random(12)
+    a, b, c, d = (" ".join(f"w{rng.randrange(10**6)}" for _ in range(40)) for _ in range(4))
+    rows = [(3, a, "x"), (5, a, "x"), (5, b, "x"), (None, a, "x"), (None, c, "x"), (None, c, "x"), (7, d, "x"), (7, d, "x"), (9, " ", "x"), (9, " ", "x"), (None, None, "x")]
+    got = [(r["doc_id"], r["text"]) for r in minhash.representatives(docs(spark, rows)).collect()]
+    key = lambda r: (str(r[0]), str(r[1]))
+    assert sorted(got, key=key) == sorted([(3, a), (5, b), (None, c), (7, d), (9, " "), (9, " "), (None, None)], key=key)
