@@ -6,8 +6,8 @@ likeness of two fingerprints estimates the resemblance of the phrase sets: among
 smallest hashes of both together, the share that both hold. It is exact for sets that fit.
 
 Phrase sets are closed under prefixes, so the longest known phrase is found by walking from
-the last phrase's length instead of byte by byte. The dictionary stops growing at
-``MOST_PHRASES``; the parse still covers the whole text.
+the last phrase's length instead of byte by byte. The dictionary grows
+with its text, to the end, and is freed after it.
 """
 
 from __future__ import annotations
@@ -23,13 +23,12 @@ from pyspark.sql import functions as F
 from neardup.llm import kernels as K
 
 SKETCH = 64
-MOST_PHRASES = 1 << 20
 MAX_RANGES = 1 << 16
 
 
 def parse(data: bytes, at: int, known: set[bytes]) -> list[int]:
     """Ends of the phrases from ``at`` on; ``known`` gains them."""
-    ends, n, length, room = [], len(data), 3, MOST_PHRASES - len(known)
+    ends, n, length = [], len(data), 3
     put, add = ends.append, known.add
     while at < n:
         end = at + length
@@ -46,9 +45,7 @@ def parse(data: bytes, at: int, known: set[bytes]) -> list[int]:
             while end > at and data[at:end] not in known:
                 end -= 1
             end += 1
-        if room > 0:
-            add(data[at:end])
-            room -= 1
+        add(data[at:end])
         put(end)
         length = end - at
         at = end

@@ -278,3 +278,11 @@ def test_representatives_are_rows(spark):
     got = [(r["doc_id"], r["text"]) for r in minhash.representatives(docs(spark, rows)).collect()]
     key = lambda r: (str(r[0]), str(r[1]))
     assert sorted(got, key=key) == sorted([(3, a), (5, b), (None, c), (7, d), (9, " "), (9, " "), (None, None)], key=key)
+
+
+def test_phrases_of_a_long_text_are_all_new():
+    """The dictionary grows to the text's end, so no phrase but the last one comes twice."""
+    data = np.random.default_rng(3).integers(0, 256, 3_600_000, dtype=np.uint8).tobytes()
+    ends = phrases.parse(data, 0, set())
+    found = [data[a:b] for a, b in zip([0, *ends[:-1]], ends)]
+    assert len(found) > 1 << 20 and len(set(found)) >= len(found) - 1
