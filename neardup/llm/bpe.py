@@ -10,18 +10,21 @@
 3. The ids return to their chunks, which are put together again by position.
 Decoding looks ids up in the token-byte table, whose size the vocabulary fixes.
 
-Step 1 runs twice, for the words and for the sequences; it numbers words by first
-appearance, so both runs agree as long as the input's partitions do. An input that isn't
-read straight from files is written to the shared folder first; a number without its ids is
-an error, never a wrong result.
+Step 1 runs twice, for the words and for the sequences, since keeping one run's output would
+write the corpus once more than the shuffle does. It numbers words by first appearance, and
+either run sends a digest of the words in that order, so a chunk whose runs saw other rows is
+an error, never a wrong result. Only an input that is a plain projection or filter of files is
+read twice; any other one is written to the shared folder first.
 """
 
 from __future__ import annotations
 
 import base64
+import heapq
 import zlib
 from collections import defaultdict, deque
 from collections.abc import Iterator
+from hashlib import blake2b
 from itertools import chain, count, islice
 
 import numpy as np
@@ -35,6 +38,8 @@ from neardup.plans.scratch import Scratch
 CHUNK_BYTES = 6 << 20
 CHUNK_WORDS = 1 << 18
 STRETCH = 1 << 18  # tokens that are packed at once
+KNOWN_WORDS = 1 << 19  # encoded words that a task holds; beyond it they are encoded anew
+SHORT = 48  # bytes up to which all pairs of a word are looked through
 
 #: White space as Unicode defines it (what \s means to the reference tokenizer).
 _WHITE = "\t-\r \x85\xa0  -     　"
@@ -90,8 +95,8 @@ def gather(values: np.ndarray, begin: np.ndarray, size: np.ndarray) -> np.ndarra
 def _numbered(pattern: str, chunk_bytes: int, chunk_words: int):
     """Shared by both runs of step 1: yields stretches of rows of one chunk.
 
-    A stretch is (chunk, first new number, new words, ids, tokens a row, their numbers); the
-    last three are None in the run for the words.
+    A stretch is (chunk, new words, ids, tokens a row, their numbers); the last three are None
+    in the run for the words.
     """
 
     def run(batches: Iterator[pa.RecordBatch], sequences: bool):
@@ -113,9 +118,9 @@ def _numbered(pattern: str, chunk_bytes: int, chunk_words: int):
                 full = read >= chunk_bytes or len(known) >= chunk_words
                 if full or tokens >= STRETCH or i + 1 == len(batch):
                     if sequences:
-                        yield (part << 32) | cut, had, [], batch.column(0).slice(start, i + 1 - start), counts, np.concatenate(numbers)
+                        yield (part << 32) | cut, list(islice(known, had, None)), batch.column(0).slice(start, i + 1 - start), counts, np.concatenate(numbers)
                     else:
-                        yield (part << 32) | cut, had, list(islice(known, had, None)), None, None, None
+                        yield (part << 32) | cut, list(islice(known, had, None)), None, None, None
                     start, had, counts, numbers, tokens = i + 1, len(known), [], [], 0
                 if full:
                     cut, read, had = cut + 1, 0, 0
@@ -140,11 +145,18 @@ def _unpack(size: int, packed: bytes) -> list[np.ndarray]:
     return out
 
 
+def _ordered(digest, words: list[str]) -> None:
+    """Adds words, each led by its length, to a digest."""
+    digest.update("".join(f"{len(w)}:{w}" for w in words).encode())
+
+
 def _words(number, parts: int):
-    """For each chunk and part of the word space: the chunk's words there, with their numbers."""
+    """For each chunk and part of the word space: the chunk's words there, with their numbers, and the digest of all."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def rows(chunk: int, words: list[str]) -> pa.RecordBatch:
+            digest = blake2b(digest_size=16)
+            _ordered(digest, words)
             raw = [w.encode() for w in words]
             part = np.fromiter(map(zlib.crc32, raw), np.int64, len(raw)) % parts
             order = np.argsort(part, kind="stable")
@@ -152,10 +164,12 @@ def _words(number, parts: int):
             for some in np.split(order, np.flatnonzero(np.diff(part[order])) + 1):
                 text = b"".join(raw[k] for k in some.tolist())
                 out.append((int(part[some[0]]), chunk, *_pack(np.diff(some, prepend=0), np.array([len(raw[k]) for k in some.tolist()])), len(text), pa.compress(text, "zstd", asbytes=True)))
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.int32(), pa.binary()))], names=["part", "chunk", "size", "shape", "bytes", "words"])
+            kinds = (pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.int32(), pa.binary())
+            columns = [pa.array(c, t) for c, t in zip(zip(*out), kinds)]
+            return pa.RecordBatch.from_arrays([*columns, pa.array([digest.digest()] * len(out), pa.binary())], names=["part", "chunk", "size", "shape", "bytes", "words", "digest"])
 
         now, have = None, []
-        for chunk, _, fresh, *_ in number(batches, False):
+        for chunk, fresh, *_ in number(batches, False):
             if chunk != now and have:
                 yield rows(now, have)
                 have = []
@@ -169,28 +183,73 @@ def _words(number, parts: int):
 
 def _sequences(number):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for chunk, _, _, ids, counts, numbers in number(batches, True):
+        now, digest = None, None
+        for stretch, (chunk, fresh, ids, counts, numbers) in enumerate(number(batches, True)):
+            if chunk != now:
+                now, digest = chunk, blake2b(digest_size=16)
+            _ordered(digest, fresh)
             packed = varint(numbers).tobytes()
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array([chunk], pa.int64()), pa.array([ids.to_pylist()], pa.list_(pa.int64())), pa.array([counts], pa.list_(pa.int32())), pa.array([len(packed)], pa.int32()),
-                    pa.array([pa.compress(packed, "zstd", asbytes=True)], pa.binary()),
+                    pa.array([pa.compress(packed, "zstd", asbytes=True)], pa.binary()), pa.array([digest.digest()], pa.binary()), pa.array([stretch], pa.int64()),
                 ],
-                names=["chunk", "doc_ids", "counts", "size", "numbers"],
+                names=["chunk", "doc_ids", "counts", "size", "numbers", "digest", "stretch"],
             )
 
     return run
 
 
-def _encode(ranks, pattern: str):
-    """Each part of the word space lies in one task, which encodes each of its words once."""
+def merged(word: bytes, ranks: dict[bytes, int]) -> list[int]:
+    """Ids of one pre-token: the adjacent pair of lowest rank (the first among equals) is joined until none has a rank."""
+    if word in ranks:
+        return [ranks[word]]
+    cut = list(range(len(word) + 1))
+    if len(word) <= SHORT:
+        pair = [ranks.get(word[i : i + 2]) for i in range(len(word) - 1)]
+        while True:
+            best = min((r for r in pair if r is not None), default=None)
+            if best is None:
+                return [ranks[word[a:b]] for a, b in zip(cut[:-1], cut[1:])]
+            i = pair.index(best)
+            del cut[i + 1], pair[i]
+            if i < len(pair):
+                pair[i] = ranks.get(word[cut[i] : cut[i + 2]])
+            if i:
+                pair[i - 1] = ranks.get(word[cut[i - 1] : cut[i + 1]])
+    after, before, alive = cut[1:] + [len(word)], [-1, *cut[:-1]], [True] * len(word)
+    heap = [(ranks[word[i : i + 2]], i, i + 2) for i in range(len(word) - 1) if word[i : i + 2] in ranks]
+    heapq.heapify(heap)
+
+    def offer(a: int) -> None:
+        if a >= 0 and after[a] < len(word):
+            end = after[after[a]]
+            rank = ranks.get(word[a:end])
+            if rank is not None:
+                heapq.heappush(heap, (rank, a, end))
+
+    while heap:
+        _, a, end = heapq.heappop(heap)
+        if not alive[a] or after[a] >= len(word) or after[after[a]] != end:
+            continue  # one of the two has been joined with another meanwhile
+        alive[after[a]] = False
+        after[a] = end
+        if end < len(word):
+            before[end] = a
+        offer(a)
+        offer(before[a])
+    out, a = [], 0
+    while a < len(word):
+        out.append(ranks[word[a : after[a]]])
+        a = after[a]
+    return out
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if "encoder" not in _ready or _ready["encoder"][0] != id(ranks.value):
-            import tiktoken
 
-            _ready["encoder"] = id(ranks.value), tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=ranks.value, special_tokens={})
-        one = _ready["encoder"][1]._encode_single_piece
+def _encode(ranks):
+    """Each part of the word space lies in one task, which encodes each of its words once (or again beyond KNOWN_WORDS)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = ranks.value
         known: dict[bytes, tuple] = {}
         for batch in batches:
             for row in batch.to_pylist():
@@ -200,12 +259,15 @@ def _encode(ranks, pattern: str):
                 ids = []
                 for a, b in zip([0, *end[:-1]], end):
                     word = text[a:b]
-                    if word not in known:
-                        known[word] = tuple(one(word))
-                    ids.append(known[word])
+                    found = known.get(word)
+                    if found is None:
+                        if len(known) >= KNOWN_WORDS:
+                            known.clear()
+                        found = known[word] = tuple(merged(word, table))
+                    ids.append(found)
                 counts = np.fromiter(map(len, ids), np.int64, len(ids))
                 size, packed = _pack(step, counts, np.fromiter(chain.from_iterable(ids), np.int64, int(counts.sum())))
-                yield pa.RecordBatch.from_arrays([pa.array([row["chunk"]], pa.int64()), pa.array([size], pa.int32()), pa.array([packed], pa.binary())], names=["chunk", "size", "codes"])
+                yield pa.RecordBatch.from_arrays([pa.array([row["chunk"]], pa.int64()), pa.array([size], pa.int32()), pa.array([packed], pa.binary())], names=["chunk", "size", "codes"]).append_column("digest", pa.array([row["digest"]], pa.binary()))
 
     return run
 
@@ -226,7 +288,11 @@ _ENCODED = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids",
 def _assemble(docs: pa.Table, words: pa.Table) -> pa.Table:
     if not docs.num_rows:
         return _ENCODED.empty_table()
+    docs = docs.sort_by("stretch")
     codes = [_unpack(r["size"], r["codes"]) for r in words.select(["size", "codes"]).to_pylist()]
+    seen = set(words.column("digest").to_pylist()) or {blake2b(digest_size=16).digest()}
+    if seen != {docs.column("digest")[docs.num_rows - 1].as_py()}:
+        raise RuntimeError("the input's rows changed between two readings; write it to files first")
     empty = [np.zeros(0, np.int64)]
     number = np.concatenate(empty + [np.cumsum(c[0]) for c in codes])
     counts, flat = np.concatenate(empty + [c[1] for c in codes]), np.concatenate(empty + [c[2] for c in codes])
@@ -236,8 +302,6 @@ def _assemble(docs: pa.Table, words: pa.Table) -> pa.Table:
     doc_ids, lengths, out = [], [], []
     for row in docs.to_pylist():  # a bounded stretch of rows at a time
         seq = unvarint(np.frombuffer(pa.decompress(row["numbers"], row["size"], "zstd", asbytes=True), np.uint8)) if row["size"] else np.zeros(0, np.int64)
-        if len(seq) and (int(seq.max()) >= len(size) or (size[seq] < 0).any()):
-            raise RuntimeError("the input's partitions changed between two readings; write it to files first")
         upto = np.concatenate(([0], np.cumsum(size[seq])))[np.concatenate(([0], np.cumsum(row["counts"]))).astype(np.int64)]
         ids = gather(flat, begin[seq], size[seq]).astype("<u4").tobytes()
         doc_ids += row["doc_ids"]
@@ -246,6 +310,17 @@ def _assemble(docs: pa.Table, words: pa.Table) -> pa.Table:
     return pa.Table.from_arrays([pa.array(doc_ids, pa.int64()), pa.array(np.concatenate(lengths).astype(np.int64)), pa.array(out, pa.binary())], schema=_ENCODED)
 
 
+def read_alike(df: DataFrame) -> bool:
+    """Whether the plan is a projection or filter of files, whose partitions are the same in every run."""
+    nodes, todo = [], [df._jdf.queryExecution().optimizedPlan()]
+    while todo:
+        node = todo.pop()
+        nodes.append(node.nodeName())
+        children = node.children()
+        todo += [children.apply(i) for i in range(children.size())]
+    return all(n in ("Project", "Filter") or n.startswith(("LogicalRelation", "Relation")) for n in nodes)
+
+
 def encode(
     docs: DataFrame, vocabulary: str, pattern: str, scratch: Scratch | None = None, chunk_bytes: int = CHUNK_BYTES, chunk_words: int = CHUNK_WORDS
 ) -> DataFrame:
@@ -258,14 +333,14 @@ def encode(
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "bpe")
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    if not texts.inputFiles() or any(x in texts._jdf.queryExecution().optimizedPlan().toString() for x in ("Join", "Aggregate", "Window", "Repartition", "Sort")):
+    if not read_alike(texts):
         texts = scratch.keep(texts)
     ranks = spark.sparkContext.broadcast(read_ranks(vocabulary))  # fixed by the vocabulary
     number = _numbered(pattern, chunk_bytes, chunk_words)
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    words = texts.mapInArrow(_words(number, parts), "part int, chunk long, size int, shape binary, bytes int, words binary")
-    back = words.repartition(parts, "part").mapInArrow(_encode(ranks, pattern), "chunk long, size int, codes binary")
-    rows = texts.mapInArrow(_sequences(number), "chunk long, doc_ids array<long>, counts array<int>, size int, numbers binary")
+    words = texts.mapInArrow(_words(number, parts), "part int, chunk long, size int, shape binary, bytes int, words binary, digest binary")
+    back = words.repartition(parts, "part").mapInArrow(_encode(ranks), "chunk long, size int, codes binary, digest binary")
+    rows = texts.mapInArrow(_sequences(number), "chunk long, doc_ids array<long>, counts array<int>, size int, numbers binary, digest binary, stretch long")
     return rows.groupBy("chunk").cogroup(back.groupBy("chunk")).applyInArrow(_assemble, "doc_id long, n_tokens long, ids binary")
 
 

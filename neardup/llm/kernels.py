@@ -14,6 +14,7 @@ import numpy as np
 import pyarrow as pa
 
 CHUNK_BYTES = 1 << 19
+KEPT_POWERS = 1 << 20
 
 #: ASCII lower-casing, A-Z only.
 LOWER = np.arange(256, dtype=np.uint8)
@@ -47,15 +48,18 @@ BYTE_WORD = _rng.integers(1, 1 << 63, 256, dtype=np.uint64) | np.uint64(1)
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """The first n powers of the hash base and of its inverse, kept between calls."""
-    have = len(_powers[0])
-    if have < n:
-        size = 1 << int(n - 1).bit_length()
-        for k, base in enumerate((_BASE, _BASE_INVERSE)):
-            p = np.full(size, np.uint64(base))
-            p[0] = 1
-            _powers[k] = np.multiply.accumulate(p)
-    return _powers[0][:n], _powers[1][:n]
+    """The first n powers of the hash base and of its inverse; tables up to KEPT_POWERS stay between calls."""
+    if len(_powers[0]) >= n:
+        return _powers[0][:n], _powers[1][:n]
+    size = min(KEPT_POWERS, 1 << int(n - 1).bit_length()) if n <= KEPT_POWERS else n
+    made = []
+    for base in (_BASE, _BASE_INVERSE):
+        p = np.full(size, np.uint64(base))
+        p[0] = 1
+        made.append(np.multiply.accumulate(p))
+    if size <= KEPT_POWERS:
+        _powers[:] = made
+    return made[0][:n], made[1][:n]
 
 
 def prefix_hash(data: np.ndarray) -> np.ndarray:

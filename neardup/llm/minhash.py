@@ -27,6 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from neardup.llm import kernels as K
+from neardup.llm.rows import carried, unpacked
 from neardup.operators.components import star_components
 from neardup.plans.scratch import Scratch
 
@@ -34,11 +35,10 @@ SHINGLE_WORDS = 5
 SIDE = 22
 KEY_MINIMA = 4
 LINK_SHARE = 75  # link when 100 * intersection >= LINK_SHARE * union
-HEAD_ROUNDS = 3
-BINS = 256  # of the counts that bound an overlap
 FILTER_BITS = 22  # of the fixed bitmap that spares texts without candidates the second pass
 
 _rng = np.random.default_rng(75)
+HEAD_ORDERS = [0, *(int(x) for x in _rng.integers(1, 1 << 62, 2))]  # bits flipped in a class's number
 _WORD_FACTORS = _rng.integers(1, 1 << 63, 64, dtype=np.uint64) | np.uint64(1)
 _XOR = _rng.integers(1, 1 << 63, 1024, dtype=np.uint64)
 _MUL = _rng.integers(1, 1 << 63, 1024, dtype=np.uint64) | np.uint64(1)
@@ -109,6 +109,8 @@ def _signatures(side: int, width: int):
                     slots = m[:, ::KEY_MINIMA]
                     for k in range(1, KEY_MINIMA):
                         slots = K.mix(slots * _MUL[-4] + m[:, k::KEY_MINIMA])
+                    slots = K.mix(slots ^ _XOR[: 2 * side])  # a value names its key; right keys are odd
+                    slots = (slots & ~np.uint64(1)) | (np.arange(2 * side) >= side).astype(np.uint64)
                     key[full] = set_keys(sets, bounds)
                 ends = np.concatenate(([0], np.cumsum(np.where(n > 0, 2 * side, 0)))).astype(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(slots.reshape(-1).view(np.int64)))
@@ -166,6 +168,7 @@ def near_duplicates(
     signed, tops = _tops(docs, side, width, share, scratch)
     smallest = tops.groupBy("label").agg(F.min("first_id").alias("component_id"))
     found = scratch.keep(tops.join(smallest, "label").select("set_key", "component_id"))
+    scratch.free(tops)
     rows = signed.select("doc_id", "n_shingles", "set_key")
     joined = rows.where("n_shingles > 0").join(found, "set_key").select("doc_id", "n_shingles", "component_id", "set_key")
     alone = rows.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"), "set_key")
@@ -173,135 +176,115 @@ def near_duplicates(
 
 
 def _tops(docs: DataFrame, side: int, width: int, share: int, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
-    """The signatures of all rows, and (set_key, first_id, label) of all classes of equal sets."""
+    """The signatures of all rows, and (set_key, first_id, label) of all classes of equal sets.
+
+    A class has a number, given once as it is written, that stands for its key from then on.
+    """
     signed = scratch.keep(signatures(docs, side, width))
     classes = scratch.keep(
         signed.where("n_shingles > 0")
         .groupBy("set_key")
-        .agg(F.min("doc_id").alias("first_id"), F.max("n_shingles").alias("n"), F.first("slots").alias("slots"))
+        .agg(F.min("doc_id").alias("first_id"), F.first("slots").alias("slots"))
+        .withColumn("cid", F.monotonically_increasing_id())
     )
-    labels = _labels(docs, classes, side, width, share, scratch)
-    return signed, classes.select("set_key", "first_id").join(labels, "set_key", "left").select("set_key", "first_id", F.coalesce("label", "set_key").alias("label"))
-
-
-def _labels(docs: DataFrame, classes: DataFrame, side: int, width: int, share: int, scratch: Scratch) -> DataFrame:
-    """(set_key, label) of the classes that are linked with another class."""
-    tables = scratch.keep(_tables(classes, side))
-    sets = scratch.keep(_members(docs, classes, tables, width))
-    links = tested = None
-    labels = tables.select("set_key", F.col("set_key").alias("label")).distinct()
-    for turn in range(HEAD_ROUNDS + 1):
-        mixed = _mixed_buckets(tables, labels, scratch)
-        pairs = _head_pairs(mixed, turn) if turn < HEAD_ROUNDS else _cross_pairs(mixed, classes, sets, side, share, scratch)
-        pairs = pairs.where(F.lit(100) * F.least("n1", "n2") >= share * F.greatest("n1", "n2"))
-        pairs = pairs.select(F.least("k1", "k2").alias("lo"), F.greatest("k1", "k2").alias("hi")).distinct()
-        if tested is not None:
-            pairs = pairs.join(tested, ["lo", "hi"], "left_anti")
-        pairs = scratch.keep(pairs)
-        if not pairs.take(1):
-            scratch.free(mixed)
-            continue
-        found = scratch.keep(_confirm(pairs, sets, share))
-        tested = pairs if tested is None else tested.union(pairs)
-        links = found if links is None else links.union(found)
-        scratch.free(mixed)
-        labels = scratch.keep(star_components(links, "lo", "hi", "set_key", "label", scratch))
-        labels = tables.select("set_key").distinct().join(labels, "set_key", "left").select("set_key", F.coalesce("label", "set_key").alias("label"))
-    return labels
-
-
-def _tables(classes: DataFrame, side: int) -> DataFrame:
-    """(bucket, set_key, n) for the buckets of all tables that hold two sets or more."""
-    slots = classes.select("set_key", F.posexplode_outer("slots").alias("slot", "value"))
-    met = slots.groupBy("slot", "value").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("slot", "value")
-    live = (
-        slots.join(met, ["slot", "value"], "left_semi")
-        .groupBy("set_key")
-        .agg(F.collect_list(F.struct("slot", "value")).alias("s"))  # 2 * side entries at most
-        .withColumn("left", F.filter("s", lambda x: x["slot"] < side))
-        .withColumn("right", F.filter("s", lambda x: x["slot"] >= side))
+    labels = _labels(docs, classes, width, share, scratch)
+    named = classes.select("set_key", "first_id", "cid").join(labels, "cid", "left")
+    tops = scratch.keep(named.select("set_key", "first_id", F.coalesce("label", "cid").alias("label")))
+    scratch.free(classes)
+    return signed, tops
+
+
+def _labels(docs: DataFrame, classes: DataFrame, width: int, share: int, scratch: Scratch) -> DataFrame:
+    """(cid, label) of the classes that are linked with another class."""
+    tables = scratch.keep(_tables(classes, scratch))
+    sets = scratch.keep(_members(docs, classes, tables, width, scratch))
+    pairs = scratch.keep(_head_pairs(tables))
+    labels = star_components(_confirm(pairs, sets, share), "lo", "hi", "cid", "label", scratch)
+    mixed = scratch.keep(_mixed(tables, labels))
+    scratch.free(tables)
+    rest = scratch.keep(_cross_pairs(mixed).join(pairs, ["lo", "hi"], "left_anti"))
+    scratch.free(mixed), scratch.free(pairs)
+    links = _confirm(rest, sets, share)
+    return _merged(labels, links, scratch)
+
+
+def _merged(labels: DataFrame, links: DataFrame, scratch: Scratch) -> DataFrame:
+    """``labels`` after further links, which are followed between labels only."""
+    of = lambda end, name: labels.select(F.col("cid").alias(end), F.col("label").alias(name))
+    ends = links.join(of("lo", "a"), "lo", "left").join(of("hi", "b"), "hi", "left")
+    ends = scratch.keep(ends.select("lo", "hi", F.coalesce("a", "lo").alias("a"), F.coalesce("b", "hi").alias("b")))
+    moved = star_components(ends, "a", "b", "label", "top", scratch)
+    every = labels.union(ends.select("lo", "a")).union(ends.select("hi", "b")).distinct()
+    return every.join(moved, "label", "left").select("cid", F.coalesce("top", "label").alias("label"))
+
+
+def _tables(classes: DataFrame, scratch: Scratch) -> DataFrame:
+    """(bucket, cid) for the buckets of all tables that hold two sets or more."""
+    slots = classes.select("cid", F.explode_outer("slots").alias("slot"))
+    met = slots.select("slot").groupBy("slot").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("slot")
+    live = scratch.keep(
+        slots.join(met, "slot", "left_semi")
+        .groupBy("cid")
+        .agg(F.collect_list("slot").alias("s"))  # 2 * side entries at most
+        .select("cid", F.filter("s", lambda x: x % 2 == 0).alias("left"), F.filter("s", lambda x: x % 2 != 0).alias("right"))
         .where((F.size("left") > 0) & (F.size("right") > 0))
     )
-    members = (
-        live.select("set_key", "right", F.explode_outer("left").alias("l"))
-        .select("set_key", "l", F.explode_outer("right").alias("r"))
-        .select(F.xxhash64("l.slot", "r.slot", "l.value", "r.value").alias("bucket"), "set_key")
-    )
-    busy = members.groupBy("bucket").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("bucket")
-    return members.join(busy, "bucket", "left_semi").join(classes.select("set_key", "n"), "set_key").select("bucket", "set_key", "n")
+    members = live.select("cid", "right", F.explode_outer("left").alias("l")).select("cid", "l", F.explode_outer("right").alias("r")).select(F.xxhash64("l", "r").alias("bucket"), "cid")
+    busy = members.select("bucket").groupBy("bucket").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("bucket")
+    return members.join(busy, "bucket", "left_semi")
 
 
-def _members(docs: DataFrame, classes: DataFrame, tables: DataFrame, width: int) -> DataFrame:
-    """(set_key, members): the full sets of the classes in ``tables``.
+def _members(docs: DataFrame, classes: DataFrame, tables: DataFrame, width: int, scratch: Scratch) -> DataFrame:
+    """(cid, members): the full sets of the classes in ``tables``.
 
     A bitmap of fixed size tells the second pass which texts may be wanted, so that the
     others are neither shingled again nor shuffled; the join after it is exact.
     """
     slot = lambda c: F.pmod(F.xxhash64(c), F.lit(1 << FILTER_BITS)).cast("int")
-    needed = tables.select("set_key").distinct()
-    wanted = classes.join(needed, "set_key", "left_semi").select(slot("first_id").alias("slot")).distinct()
+    needed = scratch.keep(classes.select("cid", "set_key", "first_id").join(tables.select("cid").distinct(), "cid", "left_semi"))
     hit = np.zeros(1 << FILTER_BITS, bool)
-    hit[wanted.toArrow().column(0).to_numpy()] = True
+    hit[needed.select(slot("first_id").alias("slot")).distinct().toArrow().column(0).to_numpy()] = True
     found = docs.select(F.col("text").cast("string").alias("text"), slot(F.col("doc_id").cast("long")).alias("slot")).mapInArrow(
         _full_sets(np.packbits(hit).tobytes(), width), "set_key binary, members array<long>"
     )
-    return found.groupBy("set_key").agg(F.first("members").alias("members")).join(needed, "set_key", "left_semi")
+    return found.groupBy("set_key").agg(F.first("members").alias("members")).join(needed.select("set_key", "cid"), "set_key").select("cid", "members")
 
 
-def _mixed_buckets(tables: DataFrame, labels: DataFrame, scratch: Scratch) -> DataFrame:
-    """(bucket, set_key, n, label) of the buckets whose members lie in several components."""
-    named = tables.join(labels, "set_key")
-    mixed = named.groupBy("bucket").agg(F.min("label").alias("a"), F.max("label").alias("z")).where("a <> z").select("bucket")
-    return scratch.keep(named.join(mixed, "bucket", "left_semi"))
-
-
-def _head_pairs(mixed: DataFrame, turn: int) -> DataFrame:
-    """Each member with its bucket's head; each turn ranks the members anew."""
-    rank = F.xxhash64("set_key", F.lit(turn))
-    heads = mixed.groupBy("bucket").agg(F.min(F.struct(rank.alias("rank"), F.col("set_key").alias("k2"), F.col("n").alias("n2"), F.col("label").alias("l2"))).alias("h"))
-    return mixed.join(heads, "bucket").where("label <> h.l2").select(F.col("set_key").alias("k1"), F.col("n").alias("n1"), "h.k2", "h.n2")
+def _head_pairs(tables: DataFrame) -> DataFrame:
+    """(lo, hi): each member with its bucket's heads, the first by each of HEAD_ORDERS orders of the classes.
 
+    An order is that of the numbers after flipping fixed bits, so all buckets of a group tend to
+    have the same few heads.
+    """
+    first = [F.min(F.col("cid").bitwiseXOR(F.lit(x))).bitwiseXOR(F.lit(x)) for x in HEAD_ORDERS]
+    heads = tables.groupBy("bucket").agg(F.array_distinct(F.array(*first)).alias("heads"))
+    pairs = tables.join(heads, "bucket").select("cid", F.explode("heads").alias("head")).where("cid <> head")
+    return pairs.select(F.least("cid", "head").alias("lo"), F.greatest("cid", "head").alias("hi")).distinct()
 
-def _spread_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """How many members of each set fall into each of BINS bins."""
-    for batch in batches:
-        members = batch.column(1)
-        at = members.offsets.to_numpy().astype(np.int64)
-        row = np.repeat(np.arange(len(batch)), np.diff(at))
-        flat = members.values.to_numpy(zero_copy_only=False)[at[0] : at[-1]]
-        counts = np.bincount(row * BINS + (flat & (BINS - 1)), minlength=len(batch) * BINS).astype(np.int32)
-        ends = (np.arange(len(batch) + 1) * BINS).astype(np.int32)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(counts))], names=["set_key", "h"])
 
+def _mixed(tables: DataFrame, labels: DataFrame) -> DataFrame:
+    """(bucket, cid, label, top) of the buckets whose members lie in several components; ``top`` is the largest one there."""
+    named = tables.join(labels, "cid", "left").select("bucket", "cid", F.coalesce("label", "cid").alias("label"))
+    sizes = named.groupBy("bucket", "label").agg(F.count(F.lit(1)).alias("c"))
+    tops = sizes.groupBy("bucket").agg(F.max(F.struct("c", "label")).alias("top"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    return named.join(tops.select("bucket", F.col("top.label").alias("top")), "bucket")
 
-def _cross_pairs(mixed: DataFrame, classes: DataFrame, sets: DataFrame, side: int, share: int, scratch: Scratch) -> DataFrame:
-    """All pairs of different components that meet in a table and may be linked.
 
-    Pairs meet by left key, each led by a member outside the key's largest component. The join
-    keeps a pair in its first common left key only, if a right key is common too, and if the
-    bin counts of the two sets allow the wanted overlap (an exact upper bound).
-    """
-    who = scratch.keep(mixed.select("set_key", "n", "label").distinct())
-    counts = sets.join(who.select("set_key"), "set_key", "left_semi").select("set_key", "members").mapInArrow(_spread_counts, "set_key binary, h array<int>")
-    short = classes.join(who.select("set_key"), "set_key", "left_semi").select("set_key", "slots", F.transform("slots", lambda x: F.shiftright(x, 32).cast("int")).alias("s"))
-    rows = who.join(short, "set_key").join(counts, "set_key").select("set_key", "n", "label", "s", "h", F.posexplode_outer(F.slice("slots", 1, side)).alias("i", "value"))
-    rows = scratch.keep(rows)
-    sizes = rows.groupBy("i", "value", "label").agg(F.count(F.lit(1)).alias("c"))
-    largest = sizes.groupBy("i", "value").agg(F.max(F.struct("c", "label")).alias("top")).select("i", "value", F.col("top.label").alias("top"))
-    few = rows.join(largest, ["i", "value"]).where("label <> top").select("i", "value", *[F.col(c).alias(f"{c}1") for c in ("n", "label", "s", "h")], F.col("set_key").alias("k1")).alias("f")
-    many = rows.select(F.col("i").alias("i2"), F.col("value").alias("value2"), *[F.col(c).alias(f"{c}2") for c in ("n", "label", "s", "h")], F.col("set_key").alias("k2")).alias("m")
-    equal = lambda start, n: f"exists(zip_with(slice(s1, {start}, {n}), slice(s2, {start}, {n}), (a, b) -> a = b), x -> x)"
-    most = "aggregate(zip_with(h1, h2, (a, b) -> least(a, b)), 0, (a, x) -> a + x)"
-    fits = f"label1 <> label2 and 100 * least(n1, n2) >= {share} * greatest(n1, n2) and not {equal('1', 'i')} and {equal(side + 1, side)} and (100 + {share}) * {most} >= {share} * (n1 + n2)"
-    return few.join(many, (F.col("i") == F.col("i2")) & (F.col("value") == F.col("value2")) & F.expr(fits)).select("k1", "n1", "k2", "n2")
+def _cross_pairs(mixed: DataFrame) -> DataFrame:
+    """All pairs (lo, hi) of different components that meet in a table, each led by a member outside the bucket's largest component."""
+    few = mixed.where("label <> top").select("bucket", F.col("cid").alias("k1"), F.col("label").alias("l1"))
+    many = mixed.select("bucket", F.col("cid").alias("k2"), F.col("label").alias("l2"), (F.col("label") == F.col("top")).alias("led"))
+    met = few.join(many, "bucket").where("l1 <> l2 and (led or k1 < k2)")
+    return met.select(F.least("k1", "k2").alias("lo"), F.greatest("k1", "k2").alias("hi")).distinct()
 
 
 def _confirm(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
     """The pairs (lo, hi) whose full sets have the wanted resemblance."""
-    a = sets.select(F.col("set_key").alias("lo"), F.col("members").alias("sa"))
-    b = sets.select(F.col("set_key").alias("hi"), F.col("members").alias("sb"))
+    a = sets.select(F.col("cid").alias("lo"), F.col("members").alias("sa"))
+    b = sets.select(F.col("cid").alias("hi"), F.col("members").alias("sb"))
     both = F.size(F.array_intersect("sa", "sb")).cast("long")
-    return pairs.join(a, "lo").join(b, "hi").where(100 * both >= share * (F.size("sa") + F.size("sb") - both)).select("lo", "hi")
+    near = 100 * F.least(F.size("sa"), F.size("sb")).cast("long") >= share * F.greatest(F.size("sa"), F.size("sb")).cast("long")
+    return pairs.join(a, "lo").join(b, "hi").where(near & (100 * both >= share * (F.size("sa") + F.size("sb") - both))).select("lo", "hi")
 
 
 def representatives(docs: DataFrame, side: int = SIDE, width: int = SHINGLE_WORDS, share: int = LINK_SHARE, scratch: Scratch | None = None) -> DataFrame:
@@ -315,10 +298,12 @@ def representatives(docs: DataFrame, side: int = SIDE, width: int = SHINGLE_WORD
     signed, tops = _tops(docs, side, width, share, scratch)
     rows = signed.where("n_shingles > 0").join(tops.select("set_key", "label"), "set_key")
     best = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "h1", "h2")).alias("best")
-    chosen = rows.groupBy("label").agg(best).select(F.col("best.doc_id").alias("_chosen"), F.col("best.h1").alias("_c1"), F.col("best.h2").alias("_c2"))
+    chosen = rows.groupBy("label").agg(best).select(F.col("best.doc_id").alias("c_id"), F.col("best.h1").alias("c1"), F.col("best.h2").alias("c2"))
     chosen = scratch.keep(chosen)
+    scratch.free(signed), scratch.free(tops)
     worded = F.coalesce(F.col("text").cast("string"), F.lit("")).rlike(r"[^\x20\x09-\x0D]")
-    keyed = docs.where(worded).select("*", F.col("doc_id").cast("long").alias("_id"), *_text_hash(("_t1", "_t2")))
-    same = F.col("_id").eqNullSafe(F.col("_chosen")) & (F.col("_t1") == F.col("_c1")) & (F.col("_t2") == F.col("_c2"))
-    kept = keyed.join(chosen, same, "left_semi").dropDuplicates(["_id", "_t1", "_t2"]).select(*docs.columns)
+    h1, h2 = _text_hash()
+    keyed = carried(docs.where(worded), id=F.col("doc_id").cast("long"), t1=h1, t2=h2)
+    same = F.col("id").eqNullSafe(F.col("c_id")) & (F.col("t1") == F.col("c1")) & (F.col("t2") == F.col("c2"))
+    kept = unpacked(keyed.join(chosen, same, "left_semi").dropDuplicates(["id", "t1", "t2"]), docs.columns)
     return kept.union(docs.where(~worded))

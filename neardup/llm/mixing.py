@@ -20,6 +20,7 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from neardup.llm.rows import carried, quoted
 from neardup.plans.scratch import Scratch
 
 BLOCK_TOKENS = 1 << 18
@@ -91,15 +92,14 @@ def mix(docs: DataFrame, mode: str = "repetition", target: float = 2.0, budget:
     the mixture's order. A null source is a source of its own; a text without words (or null)
     counts as one token. Order follows a hash of doc_id and text, so it doesn't depend on
     partitioning; equal rows are dealt one after the other and stay separate. The document that
-    crosses a budget is still read. Clashing columns are replaced. An empty table gives an empty
-    result.
+    crosses a budget is still read. Columns named like the four new ones are replaced; other
+    names are free. An empty table gives an empty result.
     """
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark, "mixing")
-    docs = docs.drop("n_tokens", "epoch", "block", "rank")
-    sized = docs.withColumns(
-        {"n_tokens": token_count("text"), "_id": F.xxhash64(F.col("doc_id").cast("string"), F.col("text").cast("string")), "_source": F.col("source").cast("string")}
-    )
+    given = [c for c in docs.columns if c.lower() not in ("n_tokens", "epoch", "block", "rank")]
+    text = F.col("text").cast("string")
+    sized = carried(docs.select(*map(quoted, given)), n_tokens=token_count("text"), _id=F.xxhash64(F.col("doc_id").cast("string"), text), _source=F.col("source").cast("string"))
     slim = scratch.keep(sized.select("_id", "_source", "n_tokens"))
     totals = {r["_source"]: r["n"] for r in slim.groupBy("_source").agg(F.sum("n_tokens").alias("n")).limit(MAX_SOURCES + 1).collect()}
     if len(totals) > MAX_SOURCES:
@@ -124,4 +124,4 @@ def mix(docs: DataFrame, mode: str = "repetition", target: float = 2.0, budget:
     rows = epochs(sized).join(room, F.col("_source").eqNullSafe(F.col("_s")) & (F.col("epoch") == F.col("_e")) & (F.col("block") == F.col("_b")))
     inside = Window.partitionBy("_source", "epoch", "block").orderBy("_h", "_id", "n_tokens")
     rows = rows.withColumns({"rank": F.row_number().over(inside), "_upto": F.sum("n_tokens").over(inside.rowsBetween(Window.unboundedPreceding, 0))})
-    return rows.where(F.col("_upto") - F.col("n_tokens") < F.col("_room")).select(*docs.columns, "n_tokens", "epoch", "block", "rank")
+    return rows.where(F.col("_upto") - F.col("n_tokens") < F.col("_room")).select(*[F.col("row")[c].alias(c) for c in given], "n_tokens", "epoch", "block", "rank")

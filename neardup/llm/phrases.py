@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 from neardup.llm import kernels as K
 
 SKETCH = 64
-MAX_RANGES = 1 << 16
+MAX_RANGES = 1 << 14
+SAMPLED = 32  # keys a range that its bounds are taken from
 
 
 def parse(data: bytes, at: int, known: set[bytes]) -> list[int]:
@@ -149,19 +150,39 @@ def _row(last: tuple, follower: str, follower_mark: np.ndarray) -> tuple:
     )
 
 
-def _deal(starts: np.ndarray):
-    """Rows to id ranges; a range's first row also goes to the range above it as the follower there."""
+_KEY = np.dtype([("id", "<i8"), ("h", "<i8")])
+
+
+def _keys(ids: np.ndarray, h: np.ndarray) -> np.ndarray:
+    out = np.empty(len(ids), _KEY)
+    out["id"], out["h"] = ids, h
+    return out
+
+
+def _spots(tops: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """The range of each key: the first one whose largest key is not smaller."""
+    lo, hi = np.searchsorted(tops["id"], keys["id"], "left"), np.searchsorted(tops["id"], keys["id"], "right")
+    several = np.flatnonzero(lo < hi)  # ids that bound a range: the text's hash decides
+    for i in np.unique(keys["id"][several]).tolist():
+        some = several[keys["id"][several] == i]
+        a, b = int(lo[some[0]]), int(hi[some[0]])
+        lo[some] = a + np.searchsorted(tops["h"][a:b], keys["h"][some], "left")
+    return lo
+
+
+def _deal(tops: np.ndarray):
+    """Rows to ranges; a range's first row also goes to the range above it as the follower there."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-            spot = np.searchsorted(starts, ids, "left")  # starts: each range's largest id, ascending
-            yield pa.RecordBatch.from_arrays([pa.array(spot.astype(np.int64)), *batch.columns, pa.array(np.ones(len(ids), bool))], names=["spot", "doc_id", "text", "own"])
-            tops = np.flatnonzero(starts[spot] == ids)
-            if len(tops):
-                above = np.where(spot[tops] + 1 < len(starts), spot[tops] + 1, 0)  # after the last comes the first
-                some = batch.take(pa.array(tops))
-                yield pa.RecordBatch.from_arrays([pa.array(above.astype(np.int64)), *some.columns, pa.array(np.zeros(len(tops), bool))], names=["spot", "doc_id", "text", "own"])
+            keys = _keys(*(batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1)))
+            spot = _spots(tops, keys)
+            yield pa.RecordBatch.from_arrays([pa.array(spot.astype(np.int64)), *batch.columns, pa.array(np.ones(len(keys), bool))], names=["spot", "doc_id", "h", "text", "own"])
+            first = np.flatnonzero(tops[spot] == keys)
+            if len(first):
+                above = np.where(spot[first] + 1 < len(tops), spot[first] + 1, 0)  # after the last comes the first
+                some = batch.take(pa.array(first))
+                yield pa.RecordBatch.from_arrays([pa.array(above.astype(np.int64)), *some.columns, pa.array(np.zeros(len(first), bool))], names=["spot", "doc_id", "h", "text", "own"])
 
     return run
 
@@ -171,24 +192,28 @@ def compare_with_edits(docs: DataFrame, ranges: int | None = None) -> DataFrame:
 
     The edited text has its last floor(n_chars / 2) code points replaced by the first as many
     (or all) of the next document, by descending doc_id; after the last comes the first, and a
-    lone document follows itself. Documents fall into id ranges whose bounds are existing ids,
-    so each text is shuffled once and only the first row of a range twice. Rows that repeat an
-    id come in the order of their texts; rows without an id come last. A null text counts as
-    empty. An empty table gives an empty result.
+    lone document follows itself. Documents fall into ranges of (doc_id, text hash) whose bounds
+    are those of some rows, so each text is shuffled once and only the first row of a range
+    twice, and an id that very many rows share is spread too. Rows that repeat an id come by
+    descending hash of their texts; rows without an id come last. A null text counts as empty.
+    An empty table gives an empty result.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     hidden = -(1 << 63)  # stands for a null id while sorting
-    keyed = rows.select(F.coalesce("doc_id", F.lit(hidden)).alias("doc_id"), "text")
-    ids = keyed.select("doc_id")
-    total, lowest, highest = ids.agg(F.count(F.lit(1)), F.min("doc_id"), F.max("doc_id")).first()
+    keyed = rows.select(F.coalesce("doc_id", F.lit(hidden)).alias("doc_id"), F.xxhash64("text").alias("h"), "text")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    if ranges is None:
+        ranges = min(MAX_RANGES, 4 * parts)
+    mark = F.pmod(F.xxhash64("doc_id", "h"), F.lit(1 << 40))
+    total, top = keyed.agg(F.count(F.lit(1)), F.max(F.struct("doc_id", "h"))).first()
     if not total:
         return spark.createDataFrame([], _SHAPE)
-    if ranges is None:
-        ranges = int(min(MAX_RANGES, max(4 * int(spark.conf.get("spark.sql.shuffle.partitions")), total // 20_000)))
-    steps = [x / ranges for x in range(1, ranges)]
-    starts = np.array(sorted({highest, *(int(x) for x in ids.withColumn("x", F.col("doc_id").cast("double")).approxQuantile("x", steps, 0.2 / ranges))} if abs(lowest) < 1 << 53 and abs(highest) < 1 << 53 else {highest}), np.int64)
-    dealt = keyed.mapInArrow(_deal(starts), "spot long, doc_id long, text string, own boolean")
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ordered = dealt.repartition(parts, "spot").sortWithinPartitions("spot", F.desc("own"), F.desc("doc_id"), "text")
+    share = min(1.0, SAMPLED * ranges / total)  # about SAMPLED keys a range reach the driver
+    found = keyed.select("doc_id", "h").where(mark < F.lit(int(share * (1 << 40)))).distinct().orderBy("doc_id", "h").toArrow()
+    sample = _keys(found.column(0).to_numpy(), found.column(1).to_numpy())
+    picked = sample[np.unique(np.linspace(0, len(sample), ranges, endpoint=False).astype(np.int64))[1:] - 1] if len(sample) else sample
+    tops = np.unique(np.concatenate((picked, _keys(np.array([top["doc_id"]]), np.array([top["h"]])))))
+    dealt = keyed.mapInArrow(_deal(tops), "spot long, doc_id long, h long, text string, own boolean")
+    ordered = dealt.repartition(parts, "spot").sortWithinPartitions("spot", F.desc("own"), F.desc("doc_id"), F.desc("h"), "text").drop("h")
     return ordered.mapInArrow(_compare, _SHAPE).withColumn("doc_id", F.nullif("doc_id", F.lit(hidden)))

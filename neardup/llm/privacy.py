@@ -22,6 +22,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from neardup.llm.rows import carried
 from neardup.plans.scratch import Scratch
 
 KINDS = ("email", "ip", "card", "phone")
@@ -109,9 +110,9 @@ def _entity(s: Column) -> Column:
     return F.concat(s["kind"], F.lit(":"), F.when(s["kind"].isin("card", "phone"), _digits(s["value"])).otherwise(F.lower(s["value"])))
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
+def _helpers() -> dict[str, Column]:
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    return docs.withColumns({"_text": text, "_h1": F.xxhash64(text), "_h2": F.xxhash64(text, F.lit(17))})
+    return {"_text": text, "_h1": F.xxhash64(text), "_h2": F.xxhash64(text, F.lit(17))}
 
 
 def disclosing_terms(keyed: DataFrame, base: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame] | None:
@@ -154,7 +155,7 @@ def find_personal_data(docs: DataFrame, scratch: Scratch | None = None) -> DataF
     columns, repeated rows and further columns don't matter; an empty table gives an empty result.
     """
     scratch = scratch or Scratch(docs.sparkSession, "privacy")
-    keyed = _keyed(docs.select("doc_id", "text"))
+    keyed = docs.select("doc_id", "text").withColumns(_helpers())
     spotted = keyed.select("doc_id", "_h1", "_h2", "_text", base_spans("_text").alias("base"))
     base = scratch.keep(spotted.select("doc_id", "_h1", "_h2", "base", F.array_distinct(F.transform("base", _entity)).alias("entities")))
     found = disclosing_terms(keyed, base, scratch)
@@ -176,9 +177,9 @@ def find_personal_data(docs: DataFrame, scratch: Scratch | None = None) -> DataF
 def sanitise(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     """``docs`` with base spans replaced by their kind and disclosing terms generalised or removed.
 
-    All columns and rows stay; ``n_chars``, where there is one, follows the new text. A row
-    without spans keeps its text as it is (null too). Overlapping spans are replaced once, by
-    the earliest kind.
+    All columns, whatever their names, and rows stay; ``n_chars``, where there is one, follows
+    the new text. A row without spans keeps its text as it is (null too). Overlapping spans are
+    replaced once, by the earliest kind.
     """
     scratch = scratch or Scratch(docs.sparkSession, "privacy")
     found = find_personal_data(docs, scratch)
@@ -187,15 +188,17 @@ def sanitise(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
         F.transform("terms", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["value"].alias("by"))),
     )
     marked = found.where("size(base) > 0 or size(terms) > 0").select("_h1", "_h2", F.array_sort(marks).alias("_marks")).groupBy("_h1", "_h2").agg(F.first("_marks").alias("_marks"))
-    rows = _keyed(docs).join(marked, ["_h1", "_h2"], "left")
+    rows = carried(docs, **_helpers()).join(marked, ["_h1", "_h2"], "left")
     step = lambda acc, s: F.when(
         s["start"] >= acc["at"], F.struct(s["end"].alias("at"), F.concat(acc["out"], F.substring(F.col("_text"), acc["at"] + 1, s["start"] - acc["at"]), s["by"]).alias("out"))
     ).otherwise(F.struct(F.greatest(acc["at"], s["end"]).alias("at"), acc["out"].alias("out")))
     done = F.aggregate("_marks", F.struct(F.lit(0).alias("at"), F.lit("").alias("out")), step, lambda acc: F.concat(acc["out"], F.substring(F.col("_text"), acc["at"] + 1, F.length(F.col("_text")))))
-    rows = rows.withColumn("text", F.when(F.col("_marks").isNotNull(), done).otherwise(F.col("text")))
-    if "n_chars" in docs.columns:
-        rows = rows.withColumn("n_chars", F.when(F.col("_marks").isNotNull(), F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return rows.select(*docs.columns)
+    rows = rows.select("row", F.when(F.col("_marks").isNotNull(), done).alias("new"))
+    out = {c: F.col("row")[c] for c in docs.columns}
+    out["text"] = F.coalesce("new", out["text"])
+    if "n_chars" in out:
+        out["n_chars"] = F.coalesce(F.length("new").cast(docs.schema["n_chars"].dataType), out["n_chars"])
+    return rows.select(*[v.alias(c) for c, v in out.items()])
 
 
 def digest(found: DataFrame) -> DataFrame:

@@ -5,7 +5,8 @@ shares and word statistics; a dense layer encodes it, a gated attention (a tanh
 sigmoid branch) weighs the passages of the document, and a logistic unit scores the weighted
 representation. Only document labels are used.
 
-The model is fitted on the driver from a bounded sample of labelled rows (``MAX_DOCS``);
+The model is fitted on the driver from a bounded sample of labelled rows (``MAX_DOCS``, of each
+``MAX_PASSAGES`` evenly spaced passages at most);
 every document is scored whole, passage by passage, from a vectorised pass over its bytes.
 """
 
@@ -20,8 +21,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from neardup.llm import kernels as K
+from neardup.llm import rows
 
 MAX_DOCS = 5000  # labelled documents that are learned from
+MAX_PASSAGES = 64  # of a labelled document that are learned from, evenly spaced
 PASSAGE_WORDS = 64
 HIDDEN = 24
 
@@ -160,6 +163,9 @@ def _vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for r0, r1, data, offsets in K.chunks(batch.column(0)):
             x, per = passages(data, offsets)
+            first = np.cumsum(per) - per
+            some = [a + (np.arange(min(n, MAX_PASSAGES)) * n) // min(n, MAX_PASSAGES) for a, n in zip(first.tolist(), per.tolist())]
+            x, per = x[np.concatenate(some)], np.minimum(per, MAX_PASSAGES)
             cut = np.cumsum(per)[:-1]
             yield pa.RecordBatch.from_arrays(
                 [batch.column(1).slice(r0, r1 - r0), pa.array(per.astype(np.int32)), pa.array([part.tobytes() for part in np.split(x, cut)], pa.binary())], names=["y", "n", "x"]
@@ -173,8 +179,8 @@ def learn(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> Gated
     of the other class.
     """
     chosen = labels.where("quality in (0, 1)").groupBy("doc_id").agg(F.max("quality").alias("quality")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs)
-    rows = docs.select("doc_id", F.col("text").cast("string").alias("text")).where("text is not null").join(F.broadcast(chosen), "doc_id")
-    got = rows.orderBy(F.xxhash64("doc_id"), "doc_id").select("text", F.col("quality").cast("float").alias("y")).mapInArrow(_vectors, "y float, n int, x binary").toArrow()
+    known = docs.select("doc_id", F.col("text").cast("string").alias("text")).where("text is not null").join(F.broadcast(chosen), "doc_id")
+    got = known.orderBy(F.xxhash64("doc_id"), "doc_id").select("text", F.col("quality").cast("float").alias("y")).mapInArrow(_vectors, "y float, n int, x binary").toArrow()
     y, per = got.column("y").to_numpy(), got.column("n").to_numpy().astype(np.int64)
     if not len(y) or y.min() == y.max():
         zero = {n: np.zeros(s, np.float32) for n, s in {"W": (WIDTH, 1), "b": 1, "V": (1, 1), "U": (1, 1), "w": 1, "c": 1}.items()}
@@ -184,12 +190,13 @@ def learn(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> Gated
 
 
 def score(docs: DataFrame, model: GatedAttention, columns: list[str]) -> DataFrame:
-    """``columns`` of every row with ``score`` (0 to 1); a null or empty text is a bag of one empty passage."""
+    """``columns`` of every row with ``score`` (0 to 1); a null or empty text is a bag of one empty passage.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            values = [model.score(*passages(data, offsets)) for _, _, data, offsets in K.chunks(batch.column(0))]
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(np.concatenate(values) if values else np.zeros(0), pa.float64())], names=[*columns, "score"])
+    A column named ``score`` is replaced; any other name is free.
+    """
+
+    def values(texts: pa.Array) -> np.ndarray:
+        found = [model.score(*passages(data, offsets)) for _, _, data, offsets in K.chunks(texts)]
+        return np.concatenate(found) if found else np.zeros(0)
 
-    rows = docs.select(F.col("text").cast("string").alias("_text"), *columns)
-    return rows.mapInArrow(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema[1:]) + ", score double")
+    return rows.scored(docs, columns, values)

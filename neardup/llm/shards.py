@@ -20,9 +20,11 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from neardup.llm.rows import carried, quoted
 from neardup.plans.scratch import Scratch
 
 MAX_BLOCKS = 8192
+MAX_CELLS = 1 << 22  # blocks times shards
 BLOCK_ROWS = 4096
 _NUMPY_LIMIT = 10**9  # the library's sampler takes populations below this
 
@@ -70,9 +72,12 @@ def shuffle_into_shards(rows: DataFrame, key: list[str], shards: int, seed: int
     """
     spark = rows.sparkSession
     scratch = scratch or Scratch(spark, "shards")
-    rows = scratch.keep(rows.drop("shard", "slot"))
+    given = [c for c in rows.columns if c.lower() not in ("shard", "slot")]
+    keyed = carried(rows.select(*map(quoted, given)), **{f"k{i}": quoted(c) for i, c in enumerate(key)})
+    key = [f"k{i}" for i in range(len(key))]
+    rows = scratch.keep(keyed)
     total = rows.count()
-    blocks = int(min(MAX_BLOCKS, max(16, -(-total // BLOCK_ROWS))))
+    blocks = int(min(MAX_BLOCKS, max(1, MAX_CELLS // shards), max(16, -(-total // BLOCK_ROWS))))
     slices = int(min(MAX_BLOCKS, max(4, -(-total // (BLOCK_ROWS * shards)))))
     bits = 40
 
@@ -87,13 +92,15 @@ def shuffle_into_shards(rows: DataFrame, key: list[str], shards: int, seed: int
     local = placed.withColumn("_rank", F.row_number().over(Window.partitionBy("_block").orderBy("_h1", *key)).cast("long"))
     dealt = local.join(F.broadcast(upto), "_block").withColumn("shard", F.size(F.filter("_upto", lambda c: c < F.col("_rank"))))
     dealt = dealt.withColumn("_slice", (F.shiftrightunsigned("_h2", 64 - bits) * F.lit(slices) / F.lit(1 << bits)).cast("int"))
+    read = rows
     dealt = scratch.keep(dealt.drop("_block", "_h1", "_upto", "_rank"))
+    scratch.free(read)
 
     counts = dealt.groupBy("shard", "_slice").agg(F.count(F.lit(1)).alias("n"))
     before = Window.partitionBy("shard").orderBy("_slice").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select("shard", "_slice", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("_base"))  # shards * MAX_BLOCKS rows at most
     inside = F.row_number().over(Window.partitionBy("shard", "_slice").orderBy("_h2", *key))
-    return dealt.withColumn("_in", inside).join(F.broadcast(offsets), ["shard", "_slice"]).withColumn("slot", F.col("_base") + F.col("_in") - 1).drop("_slice", "_h2", "_in", "_base")
+    return dealt.withColumn("_in", inside).join(F.broadcast(offsets), ["shard", "_slice"]).withColumn("slot", F.col("_base") + F.col("_in") - 1).select(*[F.col("row")[c].alias(c) for c in given], "shard", "slot")
 
 
 def measured(docs: DataFrame) -> DataFrame:

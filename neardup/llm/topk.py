@@ -1,9 +1,11 @@
 """Exact top-k search: tiled integer matrix products, partial selection, tree merge.
 
-Vectors are packed into tiles of a fixed number of rows, queries into blocks likewise. Each
-(query block, shard tile) product is one BLAS call in one task; a tile keeps the k best of
-each query, and the lists of a query are merged by a tree of fixed fan-in. No table is
-broadcast or collected; a task holds one block, one tile and their product.
+Vectors are packed into tiles of a fixed number of rows, queries into blocks likewise, and
+tiles are dealt to shards of up to SHARD_TILES tiles. A query block is sent once to each shard,
+not to each tile. Each (query block, tile) product is one BLAS call; a shard merges the k best
+of its tiles before it emits them, and the lists of a query are merged by a tree of fixed
+fan-in. No table is broadcast or collected; a task holds one block, one tile, their product
+and the block's best lists.
 """
 
 from __future__ import annotations
@@ -19,6 +21,7 @@ from neardup.plans.scratch import Scratch
 
 TILE_ROWS = 4096
 BLOCK_ROWS = 1024
+SHARD_TILES = 16
 FAN_IN = 64
 SCALE = 64
 
@@ -64,36 +67,57 @@ def _product(q: np.ndarray, c: np.ndarray) -> np.ndarray:
     if bound < 2**53:
         return (q @ c.T).astype(np.int64)
     whole = np.array([[int(x) for x in r] for r in q], object).reshape(q.shape) @ np.array([[int(x) for x in r] for r in c], object).reshape(c.shape).T
-    return np.array([[int(x) for x in r] for r in whole], object).reshape(len(q), len(c))
+    return np.array([[int(x) for x in r] for r in whole], np.int64).reshape(len(q), len(c))  # raises beyond 64 bits
+
+
+def _top(ids: np.ndarray, score: np.ndarray, k: int) -> np.ndarray:
+    """Places of the k best scores, ties to the smaller id."""
+    some = np.arange(len(score))
+    if len(score) > k:
+        floor = np.partition(score, len(score) - k)[len(score) - k]
+        some = np.flatnonzero(score >= floor)
+    return some[np.lexsort((ids[some], -score[some]))[:k]]
 
 
 def _best(k: int):
+    """The k best of each query of a block in a shard, whose tiles come one after the other."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, asked, held = None, None, {}
+
+        def out():
+            rows = [(seq, ids, score) for seq, (ids, score) in held.items() if len(ids)]
+            if rows:
+                n = [len(x[1]) for x in rows]
+                yield pa.RecordBatch.from_pydict(
+                    {
+                        "q_pack": pa.array(np.full(sum(n), now[0])), "q_row": pa.array(np.repeat(np.array([x[0] for x in rows], np.int32), n)),
+                        "query_id": pa.array(np.repeat(asked[[x[0] for x in rows]], n)), "shard": pa.array(np.full(sum(n), now[1])),
+                        "vec_id": pa.array(np.concatenate([x[1] for x in rows])), "score": pa.array(np.concatenate([x[2] for x in rows]).astype(np.int64)),
+                    }
+                )
+
         for batch in batches:
             for r in batch.to_pylist():
-                qi, ci = np.frombuffer(r["q_ids"], "<i8"), np.frombuffer(r["ids"], "<i8")
-                q, c = np.frombuffer(r["q_m"], "<f8").reshape(len(qi), -1), np.frombuffer(r["m"], "<f8").reshape(len(ci), -1)
-                order = np.argsort(ci, kind="stable")
-                ci, c = ci[order], c[order]  # so equal scores come by smaller id
-                for at in range(0, len(qi), 256):
+                key = r["q_pack"], r["shard"]
+                if key != now:
+                    yield from out()
+                    now, asked, held = key, np.frombuffer(r["q_ids"], "<i8"), {}
+                ci = np.frombuffer(r["ids"], "<i8")
+                q, c = np.frombuffer(r["q_m"], "<f8").reshape(len(asked), -1), np.frombuffer(r["m"], "<f8").reshape(len(ci), -1)
+                for at in range(0, len(asked), 256):
                     score = _product(q[at : at + 256], c)
-                    own = qi[at : at + 256, None] == ci[None, :]
-                    qid, vid, val, seq = [], [], [], []
                     for row in range(len(score)):
-                        s, mine = score[row], own[row]
-                        pick = np.flatnonzero(~mine)
-                        if len(pick) > k:
-                            floor = np.partition(s[pick], len(pick) - k)[len(pick) - k]
-                            pick = pick[s[pick] >= floor]
-                        pick = pick[np.argsort(-s[pick], kind="stable")[:k]]
-                        qid += [int(qi[at + row])] * len(pick)
-                        seq += [at + row] * len(pick)
-                        vid.append(ci[pick])
-                        val.append(s[pick])
-                    if qid:
-                        yield pa.RecordBatch.from_pydict(
-                            {"q_pack": pa.array([r["q_pack"]] * len(qid), pa.int64()), "q_row": pa.array(seq, pa.int32()), "query_id": pa.array(qid, pa.int64()), "tile": pa.array([r["tile"]] * len(qid), pa.int64()), "vec_id": pa.array(np.concatenate(vid), pa.int64()), "score": pa.array(np.concatenate(val).astype(np.int64), pa.int64())}
-                        )
+                        other = ci != asked[at + row]
+                        ids, s = ci[other], score[row][other]
+                        pick = _top(ids, s, k)
+                        ids, s = ids[pick], s[pick]
+                        if at + row in held:
+                            ids, s = np.concatenate((held[at + row][0], ids)), np.concatenate((held[at + row][1], s))
+                            pick = _top(ids, s, k)
+                            ids, s = ids[pick], s[pick]
+                        held[at + row] = ids, s
+        yield from out()
 
     return run
 
@@ -111,15 +135,17 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20, scratch: Scratch
     scratch = scratch or Scratch(spark, "topk")
     tiles = int(max(1, -(-vectors.count() // TILE_ROWS)))
     blocks = int(max(1, -(-queries.count() // BLOCK_ROWS)))
-    shard = scratch.keep(_packed(vectors, tiles, 1))
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    shards = max(-(-tiles // SHARD_TILES), min(tiles, -(-parts // blocks)))  # enough tasks, few copies
+    stored = scratch.keep(_packed(vectors, tiles, 1).withColumn("shard", F.pmod("tile", F.lit(shards))))
     asked = scratch.keep(_packed(queries, blocks, 2).select(F.monotonically_increasing_id().alias("q_pack"), F.col("ids").alias("q_ids"), F.col("m").alias("q_m")))
-    # the stated query set against all rows, block by block: one row for each pair of packs
-    spread = asked.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(tiles - 1).cast("long"))).alias("tile"))
-    pairs = spread.join(shard.hint("shuffle_hash"), "tile")
-    lists = pairs.select("q_pack", "q_ids", "q_m", "tile", "ids", "m").mapInArrow(_best(k), "q_pack long, q_row int, query_id long, tile long, vec_id long, score long")
-    while tiles > FAN_IN:
-        tiles = -(-tiles // FAN_IN)
-        part = Window.partitionBy("q_pack", "q_row", "tile").orderBy(F.desc("score"), "vec_id")
-        lists = lists.withColumn("tile", F.pmod("tile", F.lit(tiles))).withColumn("r", F.row_number().over(part)).where(F.col("r") <= k).drop("r")
+    # the stated query set against all rows, block by block: a row for each block and shard is shuffled
+    spread = asked.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long"))).alias("shard"))
+    pairs = spread.join(stored.hint("shuffle_hash"), "shard")
+    lists = pairs.select("q_pack", "q_ids", "q_m", "shard", "ids", "m").mapInArrow(_best(k), "q_pack long, q_row int, query_id long, shard long, vec_id long, score long")
+    while shards > FAN_IN:
+        shards = -(-shards // FAN_IN)
+        part = Window.partitionBy("q_pack", "q_row", "shard").orderBy(F.desc("score"), "vec_id")
+        lists = lists.withColumn("shard", F.pmod("shard", F.lit(shards))).withColumn("r", F.row_number().over(part)).where(F.col("r") <= k).drop("r")
     last = Window.partitionBy("q_pack", "q_row").orderBy(F.desc("score"), "vec_id")
     return lists.withColumn("rank", F.row_number().over(last)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

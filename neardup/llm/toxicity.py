@@ -6,8 +6,9 @@ punctuation into spaces. Lexicon entries are whole words or word beginnings with
 exception phrases take back the weight of the entries they contain.
 
 The lexicon and the score's calibration are learned from a bounded sample of labelled rows
-(``max_toxic``, ``max_clean``): an entry is a word or word beginning much commoner in toxic
-rows; of nested beginnings, the longest that keeps the shorter one's documents is taken.
+(``max_toxic``, ``max_clean``), written once: an entry is a word or word beginning much
+commoner in toxic rows; of nested beginnings, the longest that keeps the shorter one's
+documents is taken. The sample alone bounds the entries.
 Fixed entries start the lexicon, so it works without labels too.
 """
 
@@ -23,10 +24,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from neardup.llm import rows
+from neardup.plans.scratch import Scratch
+
 MAX_TOXIC = 4000
 MAX_CLEAN = 12000
-MAX_ENTRIES = 5000
 SHORTEST, LONGEST = 4, 9
+PARTIAL_COUNTS = 200_000
 LEAST_DOCS, LEAST_WEIGHT = 4, 3.0
 
 # Seed words with their weight, and phrases in which they are harmless.
@@ -117,14 +121,20 @@ def _candidates(text: str) -> set[str]:
 
 
 def _count(batches: Iterator[pa.RecordBatch], wanted: frozenset | None = None) -> Iterator[pa.RecordBatch]:
+    """Documents that hold each candidate; partial counts leave whenever many have gathered."""
     seen: Counter = Counter()
+
+    def out() -> pa.RecordBatch:
+        return pa.RecordBatch.from_pydict({"entry": pa.array(list(seen), pa.string()), "n": pa.array(list(seen.values()), pa.int64())})
+
     for batch in batches:
-        for text in batch.column(0).to_pylist():
-            found = _candidates(text or "")
+        for text in batch.column(0):
+            found = _candidates(text.as_py() or "")
             seen.update(found if wanted is None else found & wanted)
-    if wanted is None:
-        seen = Counter({e: n for e, n in seen.items()})
-    yield pa.RecordBatch.from_pydict({"entry": pa.array(list(seen), pa.string()), "n": pa.array(list(seen.values()), pa.int64())})
+            if len(seen) > PARTIAL_COUNTS:
+                yield out()
+                seen.clear()
+    yield out()
 
 
 def bounded_sample(rows: DataFrame, label: str, value: int, most: int) -> DataFrame:
@@ -132,38 +142,42 @@ def bounded_sample(rows: DataFrame, label: str, value: int, most: int) -> DataFr
     return rows.where(F.col(label) == value).select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
 
 
-def learn(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clean: int = MAX_CLEAN) -> Lexicon:
+def learn(docs: DataFrame, labels: DataFrame, max_toxic: int = MAX_TOXIC, max_clean: int = MAX_CLEAN, scratch: Scratch | None = None) -> Lexicon:
     """Learns a lexicon from rows of ``labels`` (doc_id, toxic) joined with ``docs``.
 
     Rows without a text or a label teach nothing. Without toxic or clean rows the fixed
     entries and calibration stay.
     """
+    scratch = scratch or Scratch(docs.sparkSession, "toxicity")
     texts = docs.select("doc_id", F.col("text").cast("string").alias("text")).where("text is not null")
-    toxic = texts.join(F.broadcast(bounded_sample(labels, "toxic", 1, max_toxic)), "doc_id")
-    clean = texts.join(F.broadcast(bounded_sample(labels, "toxic", 0, max_clean)), "doc_id")
+    picked = [bounded_sample(labels, "toxic", value, most).withColumn("y", F.lit(float(value))) for value, most in ((1, max_toxic), (0, max_clean))]
+    sample = scratch.keep(texts.join(F.broadcast(picked[0].union(picked[1])), "doc_id"))  # max_toxic + max_clean ids
+    toxic, clean = sample.where("y = 1"), sample.where("y = 0")
     fit = F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(10)) < 7
     shape = "entry string, n long"
     n_toxic, n_clean = toxic.where(fit).count(), clean.where(fit).count()
     lexicon = Lexicon({f" {w} ": x for w, x in SEEDS.items()})
     if not n_toxic or not n_clean:
+        scratch.free(sample)
         return lexicon
     least = max(LEAST_DOCS, n_toxic // 500)
     common = toxic.where(fit).select("text").mapInArrow(_count, shape).groupBy("entry").agg(F.sum("n").alias("n")).where(F.col("n") >= least)
-    t = {r["entry"]: r["n"] for r in common.orderBy(F.desc("n"), "entry").limit(50_000).collect()}
+    t = {r["entry"]: r["n"] for r in common.collect()}  # in ``least`` of at most max_toxic texts
     wanted = frozenset(t)
     c = {
         r["entry"]: r["n"]
         for r in clean.where(fit).select("text").mapInArrow(lambda it: _count(it, wanted), shape).groupBy("entry").agg(F.sum("n").alias("n")).collect()
     }
     lexicon.entries.update(choose(t, c, n_toxic, n_clean))
-    rows = toxic.select(F.lit(1.0).alias("y"), "doc_id", "text").union(clean.select(F.lit(0.0), "doc_id", "text")).where(~fit).select("y", "text")
+    rest = sample.where(~fit).select("y", "text")
 
     def measure(batches):
         for b in batches:
-            x = np.array([lexicon.features(s or "") for s in b.column(1).to_pylist()]).reshape(-1, 3)
+            x = np.array([lexicon.features(s.as_py() or "") for s in b.column(1)]).reshape(-1, 3)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(x[:, 1]), pa.array(x[:, 2])], names=["y", "a", "b"])
 
-    got = rows.mapInArrow(measure, "y double, a double, b double").toArrow()
+    got = rest.mapInArrow(measure, "y double, a double, b double").toArrow()
+    scratch.free(sample)
     y = got.column("y").to_numpy()
     if 0 < y.sum() < len(y):
         x = np.stack([np.ones(len(y)), got.column("a").to_numpy(), got.column("b").to_numpy()], axis=1)
@@ -184,7 +198,7 @@ def choose(toxic: dict[str, int], clean: dict[str, int], n_toxic: int, n_clean:
     for e in best:
         if not any(e[:k] in kept and kept[e[:k]] >= weight[e] - 1.5 for k in range(SHORTEST + 1, len(e))):
             kept[e] = min(weight[e], 6.0)
-    return dict(sorted(kept.items(), key=lambda x: (-x[1] * toxic[x[0]], x[0]))[:MAX_ENTRIES])
+    return dict(sorted(kept.items()))
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> np.ndarray:
@@ -199,13 +213,18 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> np.ndarray:
     return w
 
 
+def _values(lexicon: Lexicon):
+    return lambda texts: [lexicon.score(t.as_py() or "") for t in texts]
+
+
 def score(docs: DataFrame, lexicon: Lexicon, columns: list[str]) -> DataFrame:
-    """``columns`` of every row with ``score`` (0 to 1); a null or empty text has the score of no match."""
+    """``columns`` of every row with ``score`` (0 to 1); a null or empty text has the score of no match.
+
+    A column named ``score`` is replaced; any other name is free.
+    """
+    return rows.scored(docs, columns, _values(lexicon))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            values = [lexicon.score(t.as_py() or "") for t in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(values, pa.float64())], names=[*columns, "score"])
 
-    rows = docs.select(F.col("text").cast("string").alias("_text"), *columns)
-    return rows.mapInArrow(run, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema[1:]) + ", score double")
+def accepted(docs: DataFrame, lexicon: Lexicon, limit: float = 0.5) -> DataFrame:
+    """The rows of ``docs`` that score less than ``limit``, with all their columns, whatever their names."""
+    return docs.where(rows.measure(_values(lexicon))(F.col("text")) < limit)

@@ -123,7 +123,7 @@ def test_shards(spark):
 
 def test_phrases(spark):
     rows = corpus()
-    got = {r["doc_id"]: r for r in phrases.compare_with_edits(docs(spark, rows)).collect()}
+    got = {r["doc_id"]: r for r in phrases.compare_with_edits(docs(spark, rows), 40).collect()}
     order = sorted(rows, reverse=True, key=lambda r: r[0])
     for k, (i, t, _) in enumerate(order):
         t, nxt = t or "", order[(k + 1) % len(order)][1] or ""
@@ -233,7 +233,7 @@ def test_tree_does_not_depend_on_block_size(monkeypatch):
 
 
 def test_no_context_is_cut(spark, tmp_path):
-    """The distributed model codes a text as the whole tree does, with every context seen twice, over any chunks."""
+    """The distributed model codes a text as the whole tree of all contexts does, over any chunks."""
     rng = random.Random(5)
     texts = [" ".join("".join(rng.choice("abcdefghijklmnop") for _ in range(5)) for _ in range(400)) for _ in range(60)]
     rows = [(i, t, "a") for i, t in enumerate([*texts, *texts[:30], None])]
@@ -247,8 +247,6 @@ def test_no_context_is_cut(spark, tmp_path):
     cells = []
     for d in range(context_tree.DEPTH + 1):
         key, m = context_tree._sum_by(gram & np.uint64((1 << 8 * (d + 1)) - 1), n)
-        total = np.bincount(np.unique(key >> np.uint64(8), return_inverse=True)[1], m)[np.unique(key >> np.uint64(8), return_inverse=True)[1]]
-        key, m = (key[total > 1], m[total > 1]) if d >= context_tree.SHARED else (key, m)
         cells.append((key >> np.uint64(8), (key & np.uint64(255)).astype(np.int64), m))
     bits = context_tree.build(cells).code_lengths(every)
     want = {i: bits[a:b].sum() for (i, *_), a, b in zip(rows, where[:-1], where[1:])}
