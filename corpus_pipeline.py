@@ -18,7 +18,7 @@ from neardup.plans.scratch import Scratch
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose toxicity score stays below one half."""
     lexicon = toxicity_lexicon(spark, docs, sf_dir)
-    return toxicity.score(docs, lexicon, docs.columns).where("score < 0.5").select(*docs.columns)
+    return toxicity.accepted(docs, lexicon)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
