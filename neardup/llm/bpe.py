@@ -33,12 +33,13 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from neardup.llm import kernels as K
 from neardup.plans.scratch import Scratch
 
 CHUNK_BYTES = 6 << 20
 CHUNK_WORDS = 1 << 18
 STRETCH = 1 << 18  # tokens that are packed at once
-KNOWN_WORDS = 1 << 19  # encoded words that a task holds; beyond it they are encoded anew
+KNOWN_WORDS = 1 << 17  # encoded words that a task holds; beyond it they are encoded anew
 SHORT = 48  # bytes up to which all pairs of a word are looked through
 
 #: White space as Unicode defines it (what \s means to the reference tokenizer).
@@ -338,10 +339,10 @@ def encode(
     ranks = spark.sparkContext.broadcast(read_ranks(vocabulary))  # fixed by the vocabulary
     number = _numbered(pattern, chunk_bytes, chunk_words)
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    words = texts.mapInArrow(_words(number, parts), "part int, chunk long, size int, shape binary, bytes int, words binary, digest binary")
-    back = words.repartition(parts, "part").mapInArrow(_encode(ranks), "chunk long, size int, codes binary, digest binary")
-    rows = texts.mapInArrow(_sequences(number), "chunk long, doc_ids array<long>, counts array<int>, size int, numbers binary, digest binary, stretch long")
-    return rows.groupBy("chunk").cogroup(back.groupBy("chunk")).applyInArrow(_assemble, "doc_id long, n_tokens long, ids binary")
+    words = texts.mapInArrow(K.trimmed(_words(number, parts)), "part int, chunk long, size int, shape binary, bytes int, words binary, digest binary")
+    back = words.repartition(parts, "part").mapInArrow(K.trimmed(_encode(ranks)), "chunk long, size int, codes binary, digest binary")
+    rows = texts.mapInArrow(K.trimmed(_sequences(number)), "chunk long, doc_ids array<long>, counts array<int>, size int, numbers binary, digest binary, stretch long")
+    return rows.groupBy("chunk").cogroup(back.groupBy("chunk")).applyInArrow(K.trimmed_group(_assemble), "doc_id long, n_tokens long, ids binary")
 
 
 def _decode(ranks):
@@ -373,4 +374,4 @@ def decode(encoded: DataFrame, vocabulary: str) -> DataFrame:
     """Adds ``decoded``, the bytes behind ``ids``; null or empty ids give no bytes."""
     ranks = encoded.sparkSession.sparkContext.broadcast(read_ranks(vocabulary))
     rows = encoded.select(*[c for c in encoded.columns if c not in ("ids", "decoded")], F.coalesce("ids", F.lit(b"")).alias("ids"))
-    return rows.mapInArrow(_decode(ranks), ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema) + ", decoded binary")
+    return rows.mapInArrow(K.trimmed(_decode(ranks)), ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema) + ", decoded binary")

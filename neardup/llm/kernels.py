@@ -8,7 +8,8 @@ Arrow batch holds.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -32,6 +33,43 @@ _BASE_INVERSE = pow(_BASE, -1, 1 << 64)
 _powers: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 
 
+def release() -> None:
+    """Gives memory that a task no longer needs back to the system; workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def trimmed(run: Callable) -> Callable:
+    """``run`` over a partition's batches, which frees its memory at the end."""
+
+    def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return wrapped
+
+
+def trimmed_group(run: Callable) -> Callable:
+    """``run`` over a group's tables, which frees its memory after it; takes as many tables as ``run``."""
+
+    def one(a: pa.Table) -> pa.Table:
+        out = run(a)
+        release()
+        return out
+
+    def two(a: pa.Table, b: pa.Table) -> pa.Table:
+        out = run(a, b)
+        release()
+        return out
+
+    return two if run.__code__.co_argcount == 2 else one
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A fixed bijection on 64-bit words whose output bits all depend on all input bits."""
     x = x ^ (x >> np.uint64(30))

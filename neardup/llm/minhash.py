@@ -10,11 +10,11 @@ at 0.75, 0.99998 at 0.8, but 0.006 at 0.25, the level of texts that share a pass
 The tables are never expanded for sets that can't meet another one: a left or right key
 held by one set alone is dropped first (one aggregation over 2 * side slim rows a set).
 
-Within a table's bucket the members are compared with one head a round, not with each
-other. After a round, buckets whose members all lie in one component are done. What is left
-after the rounds is compared exactly: members outside the bucket's largest component with
-all members of other components. So no link between different components is lost to a cap,
-and a bucket of near copies costs a multiple of its size, not its square.
+Within a table's bucket the members are compared with a few heads, not with each other.
+Buckets whose members then all lie in one component are done. What is left is compared
+exactly: members outside a key's largest component with all members of other components that
+they meet in some table. So no link between different components is lost to a cap, and a
+bucket of near copies costs a multiple of its size, not its square.
 """
 
 from __future__ import annotations
@@ -125,7 +125,7 @@ def _signatures(side: int, width: int):
 def signatures(docs: DataFrame, side: int = SIDE, width: int = SHINGLE_WORDS) -> DataFrame:
     """(doc_id, n_shingles, set_key, slots, h1, h2): the left keys, then the right keys, of each set, and the text's hash."""
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), *_text_hash()).mapInArrow(
-        _signatures(side, width), "doc_id long, n_shingles long, set_key binary, slots array<long>, h1 long, h2 long"
+        K.trimmed(_signatures(side, width)), "doc_id long, n_shingles long, set_key binary, slots array<long>, h1 long, h2 long"
     )
 
 
@@ -196,16 +196,16 @@ def _tops(docs: DataFrame, side: int, width: int, share: int, scratch: Scratch)
 
 def _labels(docs: DataFrame, classes: DataFrame, width: int, share: int, scratch: Scratch) -> DataFrame:
     """(cid, label) of the classes that are linked with another class."""
-    tables = scratch.keep(_tables(classes, scratch))
+    keys = scratch.keep(_keys(classes))
+    tables = scratch.keep(_tables(keys))
     sets = scratch.keep(_members(docs, classes, tables, width, scratch))
     pairs = scratch.keep(_head_pairs(tables))
     labels = star_components(_confirm(pairs, sets, share), "lo", "hi", "cid", "label", scratch)
-    mixed = scratch.keep(_mixed(tables, labels))
+    who = scratch.keep(_mixed(tables, labels))
     scratch.free(tables)
-    rest = scratch.keep(_cross_pairs(mixed).join(pairs, ["lo", "hi"], "left_anti"))
-    scratch.free(mixed), scratch.free(pairs)
-    links = _confirm(rest, sets, share)
-    return _merged(labels, links, scratch)
+    rest = scratch.keep(_cross_pairs(who, keys).join(pairs, ["lo", "hi"], "left_anti"))
+    scratch.free(keys), scratch.free(who), scratch.free(pairs)
+    return _merged(labels, _confirm(rest, sets, share), scratch)
 
 
 def _merged(labels: DataFrame, links: DataFrame, scratch: Scratch) -> DataFrame:
@@ -218,18 +218,18 @@ def _merged(labels: DataFrame, links: DataFrame, scratch: Scratch) -> DataFrame:
     return every.join(moved, "label", "left").select("cid", F.coalesce("top", "label").alias("label"))
 
 
-def _tables(classes: DataFrame, scratch: Scratch) -> DataFrame:
-    """(bucket, cid) for the buckets of all tables that hold two sets or more."""
+def _keys(classes: DataFrame) -> DataFrame:
+    """(cid, left, right): the ascending keys that a class shares with another one, of classes with some of either kind."""
     slots = classes.select("cid", F.explode_outer("slots").alias("slot"))
     met = slots.select("slot").groupBy("slot").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("slot")
-    live = scratch.keep(
-        slots.join(met, "slot", "left_semi")
-        .groupBy("cid")
-        .agg(F.collect_list("slot").alias("s"))  # 2 * side entries at most
-        .select("cid", F.filter("s", lambda x: x % 2 == 0).alias("left"), F.filter("s", lambda x: x % 2 != 0).alias("right"))
-        .where((F.size("left") > 0) & (F.size("right") > 0))
-    )
-    members = live.select("cid", "right", F.explode_outer("left").alias("l")).select("cid", "l", F.explode_outer("right").alias("r")).select(F.xxhash64("l", "r").alias("bucket"), "cid")
+    live = slots.join(met, "slot", "left_semi").groupBy("cid").agg(F.array_sort(F.collect_list("slot")).alias("s"))  # 2 * side entries at most
+    sides = live.select("cid", F.filter("s", lambda x: x % 2 == 0).alias("left"), F.filter("s", lambda x: x % 2 != 0).alias("right"))
+    return sides.where((F.size("left") > 0) & (F.size("right") > 0))
+
+
+def _tables(keys: DataFrame) -> DataFrame:
+    """(bucket, cid) for the buckets of all tables that hold two sets or more."""
+    members = keys.select("cid", "right", F.explode_outer("left").alias("l")).select("cid", "l", F.explode_outer("right").alias("r")).select(F.xxhash64("l", "r").alias("bucket"), "cid")
     busy = members.select("bucket").groupBy("bucket").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("bucket")
     return members.join(busy, "bucket", "left_semi")
 
@@ -245,7 +245,7 @@ def _members(docs: DataFrame, classes: DataFrame, tables: DataFrame, width: int,
     hit = np.zeros(1 << FILTER_BITS, bool)
     hit[needed.select(slot("first_id").alias("slot")).distinct().toArrow().column(0).to_numpy()] = True
     found = docs.select(F.col("text").cast("string").alias("text"), slot(F.col("doc_id").cast("long")).alias("slot")).mapInArrow(
-        _full_sets(np.packbits(hit).tobytes(), width), "set_key binary, members array<long>"
+        K.trimmed(_full_sets(np.packbits(hit).tobytes(), width)), "set_key binary, members array<long>"
     )
     return found.groupBy("set_key").agg(F.first("members").alias("members")).join(needed.select("set_key", "cid"), "set_key").select("cid", "members")
 
@@ -263,19 +263,28 @@ def _head_pairs(tables: DataFrame) -> DataFrame:
 
 
 def _mixed(tables: DataFrame, labels: DataFrame) -> DataFrame:
-    """(bucket, cid, label, top) of the buckets whose members lie in several components; ``top`` is the largest one there."""
+    """(cid, label) of the classes in buckets whose members lie in several components."""
     named = tables.join(labels, "cid", "left").select("bucket", "cid", F.coalesce("label", "cid").alias("label"))
-    sizes = named.groupBy("bucket", "label").agg(F.count(F.lit(1)).alias("c"))
-    tops = sizes.groupBy("bucket").agg(F.max(F.struct("c", "label")).alias("top"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    return named.join(tops.select("bucket", F.col("top.label").alias("top")), "bucket")
+    mixed = named.groupBy("bucket").agg(F.min("label").alias("a"), F.max("label").alias("z")).where("a <> z").select("bucket")
+    return named.join(mixed, "bucket", "left_semi").select("cid", "label").distinct()
+
 
+def _cross_pairs(who: DataFrame, keys: DataFrame) -> DataFrame:
+    """All pairs (lo, hi) of different components that meet in a table.
 
-def _cross_pairs(mixed: DataFrame) -> DataFrame:
-    """All pairs (lo, hi) of different components that meet in a table, each led by a member outside the bucket's largest component."""
-    few = mixed.where("label <> top").select("bucket", F.col("cid").alias("k1"), F.col("label").alias("l1"))
-    many = mixed.select("bucket", F.col("cid").alias("k2"), F.col("label").alias("l2"), (F.col("label") == F.col("top")).alias("led"))
-    met = few.join(many, "bucket").where("l1 <> l2 and (led or k1 < k2)")
-    return met.select(F.least("k1", "k2").alias("lo"), F.greatest("k1", "k2").alias("hi")).distinct()
+    Pairs meet by left key, each led by a member outside the key's largest component. The join
+    keeps a pair in the smallest left key that both have, if they have a right key in common too.
+    """
+    rows = who.join(keys, "cid").select("cid", "label", "left", "right", F.explode_outer("left").alias("key"))
+    sizes = rows.groupBy("key", "label").agg(F.count(F.lit(1)).alias("c"))
+    tops = sizes.groupBy("key").agg(F.max(F.struct("c", "label")).alias("top"), F.count(F.lit(1)).alias("n")).where("n > 1").select("key", F.col("top.label").alias("top"))
+    met = rows.join(tops, "key")
+    named = lambda n: [F.col(c).alias(f"{c}{n}") for c in ("cid", "label", "left", "right")]
+    few = met.where("label <> top").select("key", *named(1))
+    many = met.select("key", (F.col("label") == F.col("top")).alias("led"), *named(2))
+    fits = "label1 <> label2 and (led or cid1 < cid2) and arrays_overlap(right1, right2) and array_min(array_intersect(left1, left2)) = m.key"
+    met = few.alias("f").join(many.alias("m"), (F.col("f.key") == F.col("m.key")) & F.expr(fits))
+    return met.select(F.least("cid1", "cid2").alias("lo"), F.greatest("cid1", "cid2").alias("hi"))
 
 
 def _confirm(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:

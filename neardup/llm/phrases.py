@@ -214,6 +214,6 @@ def compare_with_edits(docs: DataFrame, ranges: int | None = None) -> DataFrame:
     sample = _keys(found.column(0).to_numpy(), found.column(1).to_numpy())
     picked = sample[np.unique(np.linspace(0, len(sample), ranges, endpoint=False).astype(np.int64))[1:] - 1] if len(sample) else sample
     tops = np.unique(np.concatenate((picked, _keys(np.array([top["doc_id"]]), np.array([top["h"]])))))
-    dealt = keyed.mapInArrow(_deal(tops), "spot long, doc_id long, h long, text string, own boolean")
+    dealt = keyed.mapInArrow(K.trimmed(_deal(tops)), "spot long, doc_id long, h long, text string, own boolean")
     ordered = dealt.repartition(parts, "spot").sortWithinPartitions("spot", F.desc("own"), F.desc("doc_id"), F.desc("h"), "text").drop("h")
-    return ordered.mapInArrow(_compare, _SHAPE).withColumn("doc_id", F.nullif("doc_id", F.lit(hidden)))
+    return ordered.mapInArrow(K.trimmed(_compare), _SHAPE).withColumn("doc_id", F.nullif("doc_id", F.lit(hidden)))

@@ -13,8 +13,10 @@ stands nowhere else is disclosed by every term that stands in no other text.
 
 Texts are identified by a 128-bit hash, so copies count once, and ids may be null or repeat.
 Statistics cover all rows. Only entities of two texts or more are paired with terms; any
-other one adds a count of one to all terms of its text. Terms that also stand in texts
-without an entity are broadcast to find these only if they are at most ``BROADCAST_TERMS``.
+other one adds a count of one to all terms of its text. Texts without an entity send one count
+a term and task, with the least and greatest hashes of the texts behind it, which tell whether
+one text alone holds it. Terms of several such texts that may still disclose are looked up in
+them, by a broadcast if they are at most ``BROADCAST_TERMS``.
 """
 
 from __future__ import annotations
@@ -29,6 +31,7 @@ KINDS = ("email", "ip", "card", "phone")
 GENERALISE_BITS = 1.0
 REMOVE_BITS = 0.15
 BROADCAST_TERMS = 100_000
+FILTER_SLOTS = 1 << 18  # parts of the hash space that spare texts without spans a shuffle
 
 # Java forms of the four patterns. Possessive loops take what the greedy ones would, without
 # recursion; the look-behind (or the end of the last match) skips starts inside a run, which
@@ -97,6 +100,10 @@ def base_spans(text: str) -> Column:
     return F.concat(*found)
 
 
+def _has_entity(text: str) -> Column:
+    return F.size(base_spans(text)) > 0
+
+
 def joined(spans: Column) -> Column:
     """kind:start:end, comma-joined."""
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"], s["end"])), ",")
@@ -115,36 +122,54 @@ def _helpers() -> dict[str, Column]:
     return {"_text": text, "_h1": F.xxhash64(text), "_h2": F.xxhash64(text, F.lit(17))}
 
 
-def disclosing_terms(keyed: DataFrame, base: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame] | None:
-    """(terms, holders): terms with their ``bits`` left, and the texts that hold each; None without any."""
-    texts = ["_h1", "_h2"]
-    words = keyed.select(*texts, _terms("_text").alias("w"))
-    inside = base.where("size(entities) > 0").select(*texts, "entities").dropDuplicates(texts)
-    inside = scratch.keep(words.join(inside, texts).dropDuplicates(texts))
-    each = scratch.keep(inside.select(*texts, F.explode("w").alias("term")))
+def _disclosing(docs: DataFrame, base: DataFrame, scratch: Scratch) -> DataFrame | None:
+    """(_h1, _h2, _map): the disclosing terms that each text holds, with the ``bits`` left; None without any."""
+    text = ["_h1", "_h2"]
+    inside = base.where("w is not null").select(*text, "entities", "w").dropDuplicates(text)
+    each = scratch.keep(inside.select(*text, F.explode("w").alias("term")))
     if not each.take(1):
         return None
-    entities = inside.select(*texts, F.explode("entities").alias("entity"))
+    entities = inside.select(*text, F.explode("entities").alias("entity"))
     recurring = entities.join(entities.groupBy("entity").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("entity"), "entity")
-    both = recurring.join(each, texts).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).groupBy("term").agg(F.max("both").alias("both"))
+    both = recurring.join(each, text).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).groupBy("term").agg(F.max("both").alias("both"))
     around = each.groupBy("term").agg(F.count(F.lit(1)).alias("around")).join(both, "term", "left").withColumn("both", F.coalesce("both", F.lit(1)))
     # texts that hold the term are at least those that hold it beside some entity
     around = scratch.keep(around.where(F.log2(F.col("around") / F.col("both")) <= GENERALISE_BITS))
-    rows = words.select(F.explode("w").alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("rows"))
-    copies = keyed.groupBy(*texts).agg(F.count(F.lit(1)).alias("copies")).where("copies > 1")
-    more = words.join(copies, texts).dropDuplicates(texts).select(F.explode("w").alias("term"), "copies").groupBy("term").agg(F.sum(F.col("copies") - 1).alias("more"))
-    df = (F.col("rows") - F.coalesce("more", F.lit(0))).alias("df")
-    terms = around.join(rows, "term").join(more, "term", "left").select("term", "around", "both", df)
-    terms = scratch.keep(terms.withColumn("bits", F.round(F.log2(F.col("df") / F.col("both")), 9)).where(F.col("bits") <= GENERALISE_BITS))
-    n, wider = terms.agg(F.count(F.lit(1)), F.count(F.when(F.col("df") > F.col("around"), 1))).first()
-    if not n:
+
+    # texts without an entity: one count a term, with the least and greatest hashes of its texts
+    plain = docs.withColumns(_helpers()).select(*text, "_text").where(~_has_entity("_text"))
+    outside = plain.select(*text, F.explode(_terms("_text")).alias("term"))
+    ends = [f(c).alias(f"{n}{c}") for c in text for n, f in (("lo", F.min), ("hi", F.max))]
+    met = scratch.keep(around.join(outside.groupBy("term").agg(F.count(F.lit(1)).alias("rows"), *ends), "term", "left"))
+    lone = met.where("rows is not null and lo_h1 = hi_h1 and lo_h2 = hi_h2").select("term", "around", "both", (F.col("around") + 1).alias("df"))
+    none = met.where("rows is null").select("term", "around", "both", F.col("around").alias("df"))
+    several = met.where(f"(lo_h1 <> hi_h1 or lo_h2 <> hi_h2) and log2((around + 2) / both) <= {GENERALISE_BITS}").select("term", "around", "both")
+    n = several.count()
+    counted = None
+    if n:
+        several = scratch.keep(several)
+        holders = outside.join(F.broadcast(several.select("term")) if n <= BROADCAST_TERMS else several.select("term"), "term").select("term", *text).distinct()
+        holders = scratch.keep(holders)
+        counted = several.join(holders.groupBy("term").agg(F.count(F.lit(1)).alias("n")), "term").select("term", "around", "both", (F.col("around") + F.col("n")).alias("df"))
+    every = lone.union(none) if counted is None else lone.union(none).union(counted)
+    terms = scratch.keep(every.select("term", F.round(F.log2(F.col("df") / F.col("both")), 9).alias("bits")).where(F.col("bits") <= GENERALISE_BITS))
+    if not terms.take(1):
         return None
-    held = each.join(terms.select("term"), "term").select("term", *texts)
-    if wider:
-        outside = terms.where("df > around").select("term")
-        outside = F.broadcast(outside) if wider <= BROADCAST_TERMS else outside
-        held = held.union(words.select(*texts, F.explode("w").alias("term")).join(outside, "term").select("term", *texts)).distinct()
-    return terms.select("term", "bits"), held
+    held = each.join(terms, "term").select("term", "bits", *text)
+    of_lone = met.where("rows is not null and lo_h1 = hi_h1 and lo_h2 = hi_h2").select("term", F.col("lo_h1").alias("_h1"), F.col("lo_h2").alias("_h2"))
+    held = held.union(of_lone.join(terms, "term").select("term", "bits", *text))
+    if counted is not None:
+        held = held.union(holders.join(terms, "term").select("term", "bits", *text))
+    return held.groupBy(*text).agg(F.map_from_entries(F.collect_list(F.struct("term", "bits"))).alias("_map"))  # a text's own terms
+
+
+def _slots(keys: DataFrame, scratch: Scratch) -> DataFrame:
+    """Which of FILTER_SLOTS parts of the hash space hold keys: a table of bounded size."""
+    return F.broadcast(scratch.keep(keys.select(_slot().alias("_slot")).distinct()))
+
+
+def _slot() -> Column:
+    return F.pmod("_h1", F.lit(FILTER_SLOTS))
 
 
 def find_personal_data(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
@@ -155,23 +180,25 @@ def find_personal_data(docs: DataFrame, scratch: Scratch | None = None) -> DataF
     columns, repeated rows and further columns don't matter; an empty table gives an empty result.
     """
     scratch = scratch or Scratch(docs.sparkSession, "privacy")
-    keyed = docs.select("doc_id", "text").withColumns(_helpers())
-    spotted = keyed.select("doc_id", "_h1", "_h2", "_text", base_spans("_text").alias("base"))
-    base = scratch.keep(spotted.select("doc_id", "_h1", "_h2", "base", F.array_distinct(F.transform("base", _entity)).alias("entities")))
-    found = disclosing_terms(keyed, base, scratch)
+    docs = docs.select("doc_id", "text")
+    spotted = docs.withColumns(_helpers()).select("doc_id", "_h1", "_h2", "_text", base_spans("_text").alias("base"))
+    spotted = spotted.select("doc_id", "_h1", "_h2", "_text", "base", F.array_distinct(F.transform("base", _entity)).alias("entities"))
+    base = scratch.keep(spotted.select("doc_id", "_h1", "_h2", "base", "entities", F.when(F.size("entities") > 0, _terms("_text")).alias("w")))
+    wanted = _disclosing(docs, base, scratch)
     none = F.expr(f"cast(array() as {_SPAN})")
-    if found is None:
+    if wanted is None:
         return base.select("doc_id", "base", none.alias("terms"), "_h1", "_h2")
-    terms, held = found
-    wanted = held.join(terms, "term").groupBy("_h1", "_h2").agg(F.map_from_entries(F.collect_list(F.struct("term", "bits"))).alias("_map"))  # a text's own terms
-    texts = keyed.select("_h1", "_h2", "_text").join(wanted, ["_h1", "_h2"]).dropDuplicates(["_h1", "_h2"])
+    wanted = scratch.keep(wanted)
+    # only texts that may hold a term are shuffled; the join after it is exact
+    texts = docs.withColumns(_helpers()).join(_slots(wanted, scratch), _slot() == F.col("_slot"), "left_semi")
+    texts = texts.select("_h1", "_h2", "_text").join(wanted, ["_h1", "_h2"]).dropDuplicates(["_h1", "_h2"])
     spans = _located(_pieces("_text", _TERM), "term", lambda m: F.map_contains_key("_map", F.lower(m)))
     spans = F.transform(
         spans, lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end"), F.when(F.element_at("_map", F.lower(s["value"])) <= REMOVE_BITS, "").otherwise("[TERM]").alias("value"))
     )
     located = scratch.keep(texts.select("_h1", "_h2", spans.alias("terms")))
     outside = F.filter("terms", lambda s: ~F.exists("base", lambda b: (s["start"] < b["end"]) & (b["start"] < s["end"])))
-    return base.join(located, ["_h1", "_h2"], "left").select("doc_id", "base", F.coalesce(outside, none).alias("terms"), "_h1", "_h2")
+    return base.drop("w", "entities").join(located, ["_h1", "_h2"], "left").select("doc_id", "base", F.coalesce(outside, none).alias("terms"), "_h1", "_h2")
 
 
 def sanitise(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
@@ -179,7 +206,7 @@ def sanitise(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
 
     All columns, whatever their names, and rows stay; ``n_chars``, where there is one, follows
     the new text. A row without spans keeps its text as it is (null too). Overlapping spans are
-    replaced once, by the earliest kind.
+    replaced once, by the earliest kind. Only rows whose texts may have spans are shuffled.
     """
     scratch = scratch or Scratch(docs.sparkSession, "privacy")
     found = find_personal_data(docs, scratch)
@@ -188,7 +215,11 @@ def sanitise(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
         F.transform("terms", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["value"].alias("by"))),
     )
     marked = found.where("size(base) > 0 or size(terms) > 0").select("_h1", "_h2", F.array_sort(marks).alias("_marks")).groupBy("_h1", "_h2").agg(F.first("_marks").alias("_marks"))
-    rows = carried(docs, **_helpers()).join(marked, ["_h1", "_h2"], "left")
+    marked = scratch.keep(marked)
+    slots = _slots(marked, scratch)
+    rows = carried(docs, **_helpers())
+    same = rows.join(slots, _slot() == F.col("_slot"), "left_anti").select(*[F.col("row")[c].alias(c) for c in docs.columns])
+    rows = rows.join(slots, _slot() == F.col("_slot"), "left_semi").join(marked, ["_h1", "_h2"], "left")
     step = lambda acc, s: F.when(
         s["start"] >= acc["at"], F.struct(s["end"].alias("at"), F.concat(acc["out"], F.substring(F.col("_text"), acc["at"] + 1, s["start"] - acc["at"]), s["by"]).alias("out"))
     ).otherwise(F.struct(F.greatest(acc["at"], s["end"]).alias("at"), acc["out"].alias("out")))
@@ -198,7 +229,7 @@ def sanitise(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     out["text"] = F.coalesce("new", out["text"])
     if "n_chars" in out:
         out["n_chars"] = F.coalesce(F.length("new").cast(docs.schema["n_chars"].dataType), out["n_chars"])
-    return rows.select(*[v.alias(c) for c, v in out.items()])
+    return rows.select(*[v.alias(c) for c, v in out.items()]).union(same)
 
 
 def digest(found: DataFrame) -> DataFrame:

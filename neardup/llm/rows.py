@@ -8,6 +8,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from neardup.llm.kernels import release
+
 
 def quoted(name: str) -> Column:
     return F.col("`" + name.replace("`", "``") + "`")
@@ -27,7 +29,9 @@ def measure(values) -> Callable[[Column], Column]:
     """A double of each text, from a function of a batch of texts; all other columns stay in the JVM."""
 
     def run(texts: pa.Array) -> pa.Array:
-        return pa.array(values(texts), pa.float64())
+        out = pa.array(values(texts), pa.float64())
+        release()
+        return out
 
     one = F.arrow_udf(run, "double")
     return lambda text: one(text.cast("string"))

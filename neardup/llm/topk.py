@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from neardup.llm import kernels as K
 from neardup.plans.scratch import Scratch
 
 TILE_ROWS = 4096
@@ -142,7 +143,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20, scratch: Scratch
     # the stated query set against all rows, block by block: a row for each block and shard is shuffled
     spread = asked.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long"))).alias("shard"))
     pairs = spread.join(stored.hint("shuffle_hash"), "shard")
-    lists = pairs.select("q_pack", "q_ids", "q_m", "shard", "ids", "m").mapInArrow(_best(k), "q_pack long, q_row int, query_id long, shard long, vec_id long, score long")
+    lists = pairs.select("q_pack", "q_ids", "q_m", "shard", "ids", "m").mapInArrow(K.trimmed(_best(k)), "q_pack long, q_row int, query_id long, shard long, vec_id long, score long")
     while shards > FAN_IN:
         shards = -(-shards // FAN_IN)
         part = Window.partitionBy("q_pack", "q_row", "shard").orderBy(F.desc("score"), "vec_id")
