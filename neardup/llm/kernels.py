@@ -100,6 +100,22 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return made[0][:n], made[1][:n]
 
 
+def distinct(x: np.ndarray) -> np.ndarray:
+    """Distinct values, ascending, by sorting (the library's hashing is several times slower on words)."""
+    x = np.sort(x)
+    return x[np.concatenate(([True], x[1:] != x[:-1]))] if len(x) else x
+
+
+def numbered(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values, ascending, and the place of each value among them (int32)."""
+    order = np.argsort(x)
+    x = x[order]
+    fresh = np.concatenate(([True], x[1:] != x[:-1]))[: len(x)]
+    back = np.empty(len(x), np.int32)
+    back[order] = np.cumsum(fresh) - 1
+    return x[fresh], back
+
+
 def prefix_hash(data: np.ndarray) -> np.ndarray:
     """Running polynomial hash modulo 2**64, with a leading 0 (length n + 1)."""
     out = np.zeros(len(data) + 1, np.uint64)
