@@ -284,3 +284,152 @@ def test_phrases_of_a_long_text_are_all_new():
     ends = phrases.parse(data, 0, set())
     found = [data[a:b] for a, b in zip([0, *ends[:-1]], ends)]
     assert len(found) > 1 << 20 and len(set(found)) >= len(found) - 1
+
+
+RESERVED = ["score", "row", "text_", "t", "c0", "c1", "id", "h1", "h2", "t1", "_text", "_h1", "_id", "_source", "_block", "_gone", "k0", "new", "n_tokens", "slot", "_slot", "cid", "label"]
+
+
+def reserved(spark, rows):
+    """Documents with further columns, named like the operators' helpers, that hold their own name."""
+    schema = "doc_id long, text string, source string, n_chars long, " + ", ".join(f"`{c}` string" for c in RESERVED)
+    return spark.createDataFrame([(i, t, s, len(t or ""), *RESERVED) for i, t, s in rows], schema)
+
+
+def untouched(rows, but=()):
+    return all(r[c] == c for r in rows for c in RESERVED if c not in but)
+
+
+def test_clashing_names_and_empty_tables(spark):
+    given = [(1, "one two three four five six mail a@b.cd", "x"), (2, "", None), (None, None, "x"), (4, "you idiot, stupid moron", "x")]
+    lexicon = toxicity.Lexicon({f" {w} ": x for w, x in toxicity.SEEDS.items()})
+    for rows in (given, []):
+        df = reserved(spark, rows)
+        kept = toxicity.accepted(df, lexicon).collect()
+        assert untouched(kept) and len(kept) == (3 if rows else 0)
+        scored = toxicity.score(df, lexicon, df.columns).collect()
+        assert untouched(scored, ["score"]) and len(scored) == len(rows) and all(0 <= r["score"] <= 1 for r in scored)
+        model = quality.learn(df, spark.createDataFrame([], "doc_id long, quality int"))
+        assert untouched(quality.score(df, model, df.columns).collect(), ["score"])
+        assert untouched(minhash.representatives(df).collect()) and minhash.representatives(df).columns == df.columns
+        clean = privacy.sanitise(df)
+        assert clean.columns == df.columns and untouched(clean.collect()) and clean.count() == len(rows)
+        mixed = mixing.mix(df).collect()
+        assert untouched(mixed, ["n_tokens"]) and {r["doc_id"] for r in mixed} == {i for i, *_ in rows}
+        dealt = shards.shuffle_into_shards(df, ["doc_id", "text"], 3).collect()
+        assert untouched(dealt, ["slot"]) and len(dealt) == len(rows)
+        assert phrases.compare_with_edits(df).count() == len(rows)
+        path = P.path("byte_bpe_50k.tiktoken")
+        assert bpe.encode(df, path, P.PATTERN).count() == len(rows)
+        base = unigram.unigram_scores(df.selectExpr("doc_id", "text", "doc_id = 1 as train"), "train", ["doc_id"])
+        assert base.count() == len(rows)
+    empty = context_tree.train(reserved(spark, []))
+    bits = context_tree.score(reserved(spark, given), empty, ["doc_id"]).collect()
+    assert all(r["bits"] == 8 * r["coded_bytes"] for r in bits) and len(bits) == 4
+    assert context_tree.score(reserved(spark, []), context_tree.train(reserved(spark, given)), ["doc_id"]).count() == 0
+
+
+def test_encoding_of_an_input_that_is_read_in_another_order_each_time(spark, tmp_path):
+    rows = corpus()
+
+    def shuffled(batches):
+        import pyarrow as pa
+
+        table = pa.Table.from_batches(batches)
+        yield from table.take(pa.array(np.random.default_rng().permutation(len(table)))).to_batches()
+
+    df = files(spark, tmp_path, rows).select("doc_id", "text").mapInArrow(shuffled, "doc_id long, text string")
+    path = P.path("byte_bpe_50k.tiktoken")
+    encoder = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=bpe.read_ranks(path), special_tokens={})
+    want = sorted((i, struct.pack(f"<{len(e)}I", *e)) for i, t, _ in rows for e in [encoder.encode_ordinary(t or "")])
+    assert sorted((r["doc_id"], bytes(r["ids"])) for r in bpe.encode(df, path, P.PATTERN, chunk_bytes=5000).collect()) == want
+
+
+def test_merges_equal_the_reference_encoder():
+    ranks = bpe.read_ranks(P.path("byte_bpe_50k.tiktoken"))
+    encoder = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    rng = random.Random(1)
+    words = ["".join(rng.choice("abcdeéßñ the 123ABC\n \U0001f600") for _ in range(rng.choice([1, 3, 8, 20, 47, 48, 49, 60, 300]))) for _ in range(2000)]
+    for w in [*words, "a" * 3000, "ab" * 5000]:
+        assert bpe.merged(w.encode(), ranks) == encoder._encode_single_piece(w.encode())
+
+
+def test_phrases_against_a_plain_parse(spark):
+    """Phrases as the definition says, byte by byte; the likeness of small sets is their resemblance."""
+
+    def plain(data):
+        known, out, at = set(), [], 0
+        while at < len(data):
+            end = at + 1
+            while end < len(data) and data[at:end] in known:
+                end += 1
+            known.add(data[at:end])
+            out.append(data[at:end])
+            at = end
+        return out
+
+    texts = [t or "" for _, t, _ in corpus()]
+    for t in texts:
+        data = t.encode()
+        ends = phrases.parse(data, 0, set())
+        assert [data[a:b] for a, b in zip([0, *ends[:-1]], ends)] == plain(data)
+    short = [t[:40] for t in texts if len(t) > 40]
+    for a, b in zip(short, short[1:]):
+        x, y = set(plain(a.encode())), set(plain(b.encode()))
+        assert phrases.likeness(phrases._of(a)[2], phrases._of(b)[2]) == pytest.approx(len(x & y) / len(x | y))
+
+
+def test_ids_that_are_null_or_wide_spread_over_tasks(spark):
+    rng = random.Random(4)
+    rows = [(None, f"text {i} " * 3, "a") for i in range(300)] + [(rng.randrange(-(1 << 63) + 1, 1 << 63), f"wide {i}", "a") for i in range(300)]
+    df = phrases.compare_with_edits(docs(spark, rows))
+    got = df.selectExpr("doc_id", "n_chars", "spark_partition_id() as p").collect()
+    assert len(got) == 600 and len({r["p"] for r in got if r["doc_id"] is None}) > 1 and len({r["p"] for r in got if r["doc_id"] is not None}) > 1
+
+
+def test_gradients_of_the_attention_model():
+    rng = np.random.default_rng(2)
+    d, k = 5, 3
+    p = {"W": rng.normal(size=(d, k)), "b": rng.normal(size=k), "V": rng.normal(size=(k, k)), "U": rng.normal(size=(k, k)), "w": rng.normal(size=k), "c": rng.normal(size=k), "d": np.array(0.3)}
+    x, per, y, weight = rng.normal(size=(9, d)), np.array([2, 1, 4, 2]), np.array([0.0, 1, 1, 0]), np.array([1.0, 2, 2, 1])
+
+    def loss():
+        logit = quality._forward(p, x, per)[0]
+        return (weight * (np.logaddexp(0, logit) - y * logit)).mean()
+
+    g = quality._gradients(p, x, per, y, weight)
+    for name in p:
+        flat = p[name].reshape(-1)
+        for i in range(flat.size):
+            old, step = flat[i], 1e-6
+            flat[i] = old + step
+            up = loss()
+            flat[i] = old - step
+            down = loss()
+            flat[i] = old
+            assert np.asarray(g[name]).reshape(-1)[i] == pytest.approx((up - down) / (2 * step), abs=1e-6)
+
+
+def test_lexicon_against_plain_search():
+    """The automaton's sum is that of all entries wherever they stand, less those inside exceptions."""
+    rng = random.Random(6)
+    lexicon = toxicity.Lexicon({" scum ": 4.0, " trash ": 3.0, " blor": 2.5, " idiot ": 4.0})
+    parts = ["pond scum", "scum", "trash can", "trash", "blorgface", "1d10t", "river", "іdіоt", "s\u200bcum", "id iot"]
+    for _ in range(200):
+        folded = toxicity.fold(" , ".join(rng.choice(parts) for _ in range(rng.randrange(1, 9))))
+        total = sum(w * sum(folded.startswith(e, i) for i in range(len(folded))) for e, w in lexicon.entries.items())
+        for phrase in lexicon.exceptions:
+            whole = toxicity.fold(phrase)
+            total -= sum(folded.startswith(whole, i) for i in range(len(folded))) * sum(w for e, w in lexicon.entries.items() if e in whole)
+        assert sum(w for _, w in lexicon.automaton().iter(folded)) == pytest.approx(total)
+
+
+def test_draws_follow_the_hypergeometric_law():
+    from math import comb
+
+    seen = {}
+    for seed in range(4000):
+        m = shards.communication_matrix([4, 6], 2, seed)
+        seen[int(m[0, 0])] = seen.get(int(m[0, 0]), 0) + 1
+    for k in range(5):
+        p = comb(5, k) * comb(5, 4 - k) / comb(10, 4)
+        assert abs(seen.get(k, 0) / 4000 - p) < 5 * (p * (1 - p) / 4000) ** 0.5 + 1e-9
