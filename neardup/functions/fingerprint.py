@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 import random
 from dataclasses import dataclass
+from functools import cache
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -98,6 +99,51 @@ class Gf2Fingerprint:
         return F.aggregate(F.regexp_extract_all(F.hex(F.col(col) if isinstance(col, str) else col), F.lit("."), F.lit(0)), F.lit(1).cast("long"), step)
 
 
+@dataclass(frozen=True)
+class WideFingerprint:
+    """Remainder of a byte string, led by a one bit, by an irreducible polynomial of degree 64, as a signed long."""
+
+    poly: int
+
+    def __post_init__(self):
+        if self.poly.bit_length() != 65:
+            raise ValueError("the polynomial's degree is 64")
+
+    def table(self) -> list[int]:
+        """What the byte shifted out of the register folds back into it."""
+        return [_mod(n << 64, self.poly) for n in range(256)]
+
+    def of_bytes(self, data: bytes) -> int:
+        table, mask, r = self.table(), (1 << 64) - 1, 1
+        for b in data:
+            r = (((r << 8) & mask) | b) ^ table[r >> 56]
+        return r - (1 << 64) if r >> 63 else r
+
+    def column(self, col) -> Column:
+        """Native form over the UTF-8 bytes of a string column: one table lookup a byte."""
+        table = F.array(*[F.lit(x - (1 << 64) if x >> 63 else x).cast("long") for x in self.table()])
+        byte = lambda x: F.conv(x, 16, 10).cast("long")
+        step = lambda r, x: F.shiftleft(r, 8).bitwiseOR(byte(x)).bitwiseXOR(F.element_at(table, F.shiftrightunsigned(r, 56).cast("int") + 1))
+        return F.aggregate(F.regexp_extract_all(F.hex(F.col(col) if isinstance(col, str) else col), F.lit(".."), F.lit(0)), F.lit(1).cast("long"), step)
+
+
+@cache
+def wide_fingerprints() -> tuple[WideFingerprint, WideFingerprint]:
+    """Two polynomials that differ: for shingles, and for groups of minima."""
+    return tuple(map(WideFingerprint, irreducible_polynomials(64, 2, seed=64)))
+
+
+def tag(fp: str, part: int = 0):
+    """Column function of a fingerprint by name: hash64, md5_60, or poly (``part``: 0 for elements, 1 for groups)."""
+    if fp == "hash64":
+        return hash64
+    if fp == "md5_60":
+        return md5_60
+    if fp == "poly":
+        return wide_fingerprints()[part].column
+    raise ValueError("fp is hash64, md5_60 or poly")
+
+
 def fingerprint_bits_needed(m: float) -> float:
     """Length at which m documents' tags hardly collide."""
     return 2 * math.log2(m) + 20

@@ -7,7 +7,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from neardup.functions.fingerprint import md5_60
+from neardup.functions import fingerprint
 from neardup.operators.cluster import bucket_links, components, inverted, shared_pairs
 from neardup.plans.scratch import Scratch
 
@@ -25,13 +25,17 @@ def group_sketch(sketches: DataFrame, k: int, s: int, id_col: str = "doc_id") ->
 
 
 def features(sketches: DataFrame, k: int, s: int, fp: str = "hash64", tag_group: bool = True, id_col: str = "doc_id") -> DataFrame:
-    """(id, features): one tag a group; ``tag_group`` hashes the group's number with it."""
+    """(id, features): one tag a group; ``tag_group`` hashes the group's number with it.
+
+    ``fp`` names the tag as for sets; poly takes another polynomial than sets do.
+    """
+    by = fingerprint.tag(fp, 1)
     groups = group_sketch(sketches, k, s, id_col)
     if fp == "hash64":
         one = lambda x, g: F.xxhash64(F.lit(0x5EED), g if tag_group else F.lit(-1), x)
     else:
         text = lambda x: F.array_join(x.cast("array<string>"), ",")
-        one = lambda x, g: md5_60(F.concat(g.cast("string"), F.lit(":"), text(x)) if tag_group else text(x))
+        one = lambda x, g: by(F.concat(g.cast("string"), F.lit(":"), text(x)) if tag_group else text(x))
     return groups.select(id_col, F.transform("groups", one).alias("features"))
 
 

@@ -12,7 +12,7 @@ from neardup.functions import canon, fingerprint, shingle
 
 @dataclass(frozen=True)
 class SetConfig:
-    """How a document becomes a set. ``fp``: hash64 (fast) or md5_60 (equal in other engines)."""
+    """How a document becomes a set. ``fp``: hash64 (fast), md5_60 or poly (both equal in other engines)."""
 
     unit: str = "word"
     w: int = 4
@@ -22,8 +22,9 @@ class SetConfig:
     fp: str = "hash64"
 
     def __post_init__(self):
-        if self.w < 1 or self.fp not in ("hash64", "md5_60"):
-            raise ValueError("w is 1 or more, fp hash64 or md5_60")
+        if self.w < 1:
+            raise ValueError("w is 1 or more")
+        fingerprint.tag(self.fp)
 
 
 PORTABLE = SetConfig(fp="md5_60")
@@ -32,12 +33,13 @@ PORTABLE = SetConfig(fp="md5_60")
 def shingle_set(docs: DataFrame, cfg: SetConfig = SetConfig(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, fp), unique together; documents without tokens have no rows. No shuffle beyond spreading the input."""
     rows = canon.canonical_tokens(canon.spread(docs.select(id_col, text_col)), text_col, cfg.unit, cfg.fold_case, cfg.drop_punct)
-    tag = fingerprint.hash64 if cfg.fp == "hash64" else fingerprint.md5_60
+    tag = fingerprint.tag(cfg.fp)
     return shingle.shingles(rows, cfg.w, cfg.short, id_col=id_col, sep="" if cfg.unit == "letter" else " ").select(id_col, tag("shingle").alias("fp"))
 
 
 def element_set(df: DataFrame, id_col: str, element_cols: list[str], fp: str = "hash64", out_id: str = "set_id") -> DataFrame:
     """(set_id, fp) of arbitrary elements; rows with a null element are left out."""
     some = df.dropna(subset=[id_col, *element_cols]).select(F.col(id_col).alias(out_id), *element_cols).distinct()
-    tag = F.xxhash64(*element_cols) if fp == "hash64" else fingerprint.md5_60(F.concat_ws("|", *[F.col(c).cast("string") for c in element_cols]))
+    text = F.concat_ws("|", *[F.col(c).cast("string") for c in element_cols])
+    tag = F.xxhash64(*element_cols) if fp == "hash64" else fingerprint.tag(fp)(text)
     return some.select(out_id, tag.alias("fp")).distinct()

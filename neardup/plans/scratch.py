@@ -1,7 +1,7 @@
 """Tables that cut lineage, in the folder that all executors share.
 
-``spark.checkpoint.dir`` of the session names that folder. Only where it is unset (tests
-on one machine) a temporary folder of this machine is taken.
+``spark.checkpoint.dir`` of the session names that folder. Only where it is unset and the
+session runs on one machine (tests) a temporary folder of this machine is taken.
 """
 
 from __future__ import annotations
@@ -22,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
     active = spark.sparkContext.getCheckpointDir()
     if active:
         return active.rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _own:
         _own.append("file://" + tempfile.mkdtemp(prefix="neardup-"))
     return _own[0]

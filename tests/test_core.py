@@ -12,6 +12,7 @@ from neardup.functions.permute import LinearPermutations, MixPermutations
 from neardup.operators import cluster, features, resemblance, sketch
 from neardup.operators.sets import SetConfig, element_set, shingle_set
 from neardup.plans import acceptance as acc
+import neardup.plans.experiments  # noqa: F401
 import neardup.plans.surroundings  # noqa: F401
 from neardup.plans.queries import ORACLES, QUERIES
 from neardup.streaming.filters import filter_batch, index_filter
@@ -56,7 +57,7 @@ def test_measured_acceptance_of_planted_pairs():
         m = [(min((v * i + j) % p.prime for v in x), min((v * i + j) % p.prime for v in y)) for i, j in p.pairs]
         accepted += sum(all(u == v for u, v in m[g * 14 : g * 14 + 14]) for g in range(6)) >= 2
     want = acc.acceptance(6, 14, 2, 0.9)
-    assert abs(accepted / trials - want) < 5 * math.sqrt(want * (1 - want) / trials) + 0.12
+    assert abs(accepted / trials - want) < 4 * math.sqrt(want * (1 - want) / trials)
 
 
 def test_gf2_fingerprint(spark):
@@ -68,6 +69,45 @@ def test_gf2_fingerprint(spark):
     assert {r["w"]: r["f"] for r in rows} == {w: g.of_bytes(w.encode()) for w in words}
 
 
+def test_wide_fingerprints(spark):
+    one, two = fingerprint.wide_fingerprints()
+    assert one != two and all(fingerprint.is_irreducible(x.poly) and x.poly.bit_length() == 65 for x in (one, two))
+
+    def plain(data, poly):  # the remainder by long division, from the definition
+        r = int.from_bytes(b"\1" + data, "big")
+        while r.bit_length() > 64:
+            r ^= poly << (r.bit_length() - 65)
+        return r - (1 << 64) if r >> 63 else r
+
+    words = ["", "a", "\0a", "rose", "é ß", "x" * 200]
+    rows = spark.createDataFrame([(w,) for w in words], "w string").select("w", one.column("w").alias("f"), two.column("w").alias("g")).collect()
+    for r in rows:
+        data = r["w"].encode()
+        assert r["f"] == one.of_bytes(data) == plain(data, one.poly) and r["g"] == two.of_bytes(data) == plain(data, two.poly)
+    for make in (lambda: SetConfig(fp="rabin"), lambda: features.features(None, 6, 14, "rabin"), lambda: fingerprint.WideFingerprint(0b111)):
+        with pytest.raises(ValueError):
+            make()
+
+
+def test_planted_pairs_follow_the_curve(spark):
+    got = {r["resemblance"]: r for r in QUERIES["measured_acceptance_planted"](spark, "").collect()}
+    assert len(got) == 8 and all(r["inside"] and r["pairs"] == 180 for r in got.values())
+    assert got[0.99]["accepted"] > got[0.93]["accepted"] > got[0.85]["accepted"] > got[0.5]["accepted"] == 0
+
+
+def test_resemblance_is_a_metric(spark):
+    """Symmetric, 1 of a set with itself, within [0, 1]; its complement keeps the triangle."""
+    rng = random.Random(3)
+    sets = {i: {rng.randrange(14) for _ in range(rng.randrange(1, 10))} for i in range(9)}
+    sets[9] = set(sets[0])
+    df = spark.createDataFrame([(i, x) for i, s in sets.items() for x in s], "doc_id long, fp long")
+    pairs = spark.createDataFrame([(a, b) for a in sets for b in sets], "a long, b long")
+    r = {(x["a"], x["b"]): x["resemblance"] for x in resemblance.resemblance_of_pairs(df, pairs).collect()}
+    r = {(a, b): r.get((a, b)) or 0.0 for a in sets for b in sets}
+    assert all(r[a, a] == 1 for a in sets) and r[0, 9] == 1 and all(0 <= v <= 1 and v == r[b, a] for (a, b), v in r.items())
+    assert all(1 - r[a, c] <= 2 - r[a, b] - r[b, c] + 1e-12 for a in sets for b in sets for c in sets)
+
+
 def test_edge_documents(spark):
     docs = frame(spark, [(1, None), (2, ""), (3, "one two"), (4, "la " * 1000), (5, "Grüße, über Öl!")])
     sets = {r["doc_id"]: r["n"] for r in shingle_set(docs).groupBy("doc_id").agg(F.count("fp").alias("n")).collect()}
