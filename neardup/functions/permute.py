@@ -40,8 +40,11 @@ class MixPermutations:
     t: int
     seed: int = 7
 
+    def image(self, i: int, x: Column) -> Column:
+        return F.xxhash64(x, F.lit(self.seed * 1_000_003 + i))
+
     def column(self, i: int, x: str) -> Column:
-        return F.xxhash64(F.col(x), F.lit(self.seed * 1_000_003 + i))
+        return self.image(i, F.col(x))
 
 
 @dataclass(frozen=True)

@@ -22,11 +22,21 @@ def sketch(sets: DataFrame, family, id_col: str = "doc_id") -> DataFrame:
 
 
 def sketch_array(fps: Column, family) -> Column:
-    """The same minima from an array column, without a shuffle (interpreted; for checks)."""
-    if not hasattr(family, "pairs"):
-        raise ValueError("needs a linear family")
-    p = family.prime
-    return F.array(*[F.array_min(F.transform(fps, lambda x, a=a, b=b: (F.pmod(x, F.lit(p)) * F.lit(a) + F.lit(b)) % F.lit(p))) for a, b in family.pairs])
+    """The same minima from an array column, one row at a time: no shuffle and no state, for streams.
+
+    Needs a family of mixing, or linear with a prime of 31 bits; null for an empty array.
+    """
+    if hasattr(family, "image"):
+        image = family.image
+    elif getattr(family, "prime", 1 << 32) < 1 << 32:
+        image = lambda i, x: (F.pmod(x, F.lit(family.prime)) * F.lit(family.pairs[i][0]) + F.lit(family.pairs[i][1])) % F.lit(family.prime)
+    else:
+        raise ValueError("needs mixing or linear permutations of 31 bits")
+
+    def least(i: int) -> Column:
+        return F.array_min(F.transform(fps, lambda x: image(i, x)))
+
+    return F.when(F.size(fps) > 0, F.array(*map(least, range(family.t))))
 
 
 def bottom_sketch(sets: DataFrame, t: int, family, id_col: str = "doc_id") -> DataFrame:

@@ -2,6 +2,7 @@
 
 import itertools
 import math
+import os
 import random
 
 import pytest
@@ -15,7 +16,7 @@ from neardup.plans import acceptance as acc
 import neardup.plans.experiments  # noqa: F401
 import neardup.plans.surroundings  # noqa: F401
 from neardup.plans.queries import ORACLES, QUERIES
-from neardup.streaming.filters import filter_batch, index_filter
+from neardup.streaming.filters import batch_features, feature_stream, filter_batch, first_seen_links, index_filter, late_rows
 
 
 def frame(spark, rows):
@@ -215,6 +216,46 @@ def test_stream_equals_batches(spark, tmp_path):
     assert spark.read.parquet(str(tmp_path / "out2")).count() > 0
 
 
+def test_feature_stream_and_first_seen(spark, tmp_path):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    edge = spark.createDataFrame([(10**6, None), (10**6 + 1, ""), (10**6 + 2, "two words")], docs.schema)
+    copies = docs.where("doc_id < 20 and text is not null").select((F.col("doc_id") + 2 * 10**6).alias("doc_id"), "text")
+    docs = docs.union(edge).union(copies)
+    ids = sorted(r[0] for r in docs.select("doc_id").collect())
+    cuts = [ids[0], ids[len(ids) // 3], 10**6, ids[-1] + 1]
+    src = tmp_path / "in"
+    for n, (lo, hi) in enumerate(zip(cuts, cuts[1:])):
+        docs.where((F.col("doc_id") >= lo) & (F.col("doc_id") < hi)).coalesce(1).write.parquet(str(src / f"part={n}"))
+        os.utime(next((src / f"part={n}").glob("*.parquet")), (1_700_000_000 + n, 1_700_000_000 + n))
+    want = batch_features(docs).cache()
+    assert sorted(map(tuple, feature_stream(docs).collect())) == sorted(map(tuple, want.collect()))
+    plan = feature_stream(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("regexp_extract_all") == 1 and "Repartition" not in plan
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        stream = spark.readStream.schema("doc_id long, text string").option("maxFilesPerTrigger", 1).parquet(str(src / "part=*"))
+        links = first_seen_links(feature_stream(stream))
+        q = links.writeStream.option("checkpointLocation", str(tmp_path / "cp")).option("path", str(tmp_path / "out")).format("parquet").trigger(availableNow=True).start()
+        q.awaitTermination()
+    finally:
+        spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
+    assert len([p for p in q.recentProgress if p["numInputRows"]]) == 3
+    got = {tuple(r) for r in spark.read.parquet(str(tmp_path / "out")).select("a", "b").collect()}
+    assert got == {(r["a"], r["b"]) for r in features.near_duplicate_links(want, 6, 2).collect()} and got
+
+
+def test_late_rows_are_told_apart(spark, tmp_path):
+    run = late_rows(spark, "t", "1 hour", str(tmp_path))
+    batches = [["2024-01-01 10:00", "2024-01-01 12:00", None], ["2024-01-01 10:59", "2024-01-01 11:00", "2024-01-01 15:00"], ["2024-01-01 13:59", "2024-01-01 14:30"], []]
+    for n, times in enumerate(batches):
+        frame = spark.createDataFrame([(x,) for x in times], "t string").select(F.col("t").cast("timestamp"))
+        for _ in range(2 if n == 1 else 1):  # a batch that is run again changes nothing
+            run(frame, n)
+    read = lambda part: sorted(map(tuple, spark.read.parquet(str(tmp_path / part)).select("batch_id", F.date_format("t", "HH:mm")).collect()), key=str)
+    assert read("late") == [(0, None), (1, "10:59"), (2, "13:59")]
+    assert read("rows") == [(0, "10:00"), (0, "12:00"), (1, "11:00"), (1, "15:00"), (2, "14:30")]
+
+
 def test_native_path_has_no_python(spark):
     plan = QUERIES["feature_vectors_fast"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Cartesian" not in plan
