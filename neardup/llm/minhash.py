@@ -15,6 +15,11 @@ Buckets whose members then all lie in one component are done. What is left is co
 exactly: members outside a key's largest component with all members of other components that
 they meet in some table. So no link between different components is lost to a cap, and a
 bucket of near copies costs a multiple of its size, not its square.
+
+A pair goes on to its full sets only if their parity marks allow a link: bit b of a set's
+mark is the parity of its shingles that fall on b, so two marks differ in no more bits than the
+sets have elements that only one of them holds, a number which a link bounds by the two sizes. The test
+loses no link.
 """
 
 from __future__ import annotations
@@ -35,8 +40,10 @@ SHINGLE_WORDS = 5
 SIDE = 22
 KEY_MINIMA = 4
 LINK_SHARE = 75  # link when 100 * intersection >= LINK_SHARE * union
+MARK_WORDS = 16  # 64-bit words of a set's parity mark
 FILTER_BITS = 22  # of the fixed bitmap that spares texts without candidates the second pass
 
+_MARKS = [f"w{k}" for k in range(MARK_WORDS)]
 _rng = np.random.default_rng(75)
 HEAD_ORDERS = [0, *(int(x) for x in _rng.integers(1, 1 << 62, 2))]  # bits flipped in a class's number
 _WORD_FACTORS = _rng.integers(1, 1 << 63, 64, dtype=np.uint64) | np.uint64(1)
@@ -88,6 +95,15 @@ def set_keys(sets: np.ndarray, at: np.ndarray) -> np.ndarray:
     return np.stack((K.mix(one + n), K.mix(two ^ (n * _MUL[-1]))), axis=1)
 
 
+def marks(sets: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """The parity mark of each (non-empty) set: a row of MARK_WORDS words."""
+    spot = K.mix(sets ^ _XOR[-5])
+    out = np.zeros((len(at) - 1, MARK_WORDS), np.uint64)
+    row = np.repeat(np.arange(len(at) - 1), np.diff(at)) * MARK_WORDS + ((spot >> np.uint64(6)) % np.uint64(MARK_WORDS)).astype(np.int64)
+    np.bitwise_xor.at(out.reshape(-1), row, np.uint64(1) << (spot & np.uint64(63)))
+    return out
+
+
 def _binary(words: np.ndarray) -> pa.Array:
     """16-byte values from an array of two words a row."""
     fixed = pa.Array.from_buffers(pa.binary(16), len(words), [None, pa.py_buffer(words.astype("<u8").tobytes())])
@@ -144,9 +160,13 @@ def _full_sets(bitmap: bytes, width: int):
                 full = np.flatnonzero(np.diff(at))
                 if len(full):
                     bounds = np.append(at[:-1][full], at[-1])
+                    bits = [pa.array(np.ascontiguousarray(c).view(np.int64)) for c in marks(sets, bounds).T]
                     yield pa.RecordBatch.from_arrays(
-                        [_binary(set_keys(sets, bounds)), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(sets.view(np.int64)))],
-                        names=["set_key", "members"],
+                        [
+                            _binary(set_keys(sets, bounds)), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(sets.view(np.int64))),
+                            pa.StructArray.from_arrays(bits, names=_MARKS),
+                        ],
+                        names=["set_key", "members", "mark"],
                     )
 
     return run
@@ -200,10 +220,11 @@ def _labels(docs: DataFrame, classes: DataFrame, width: int, share: int, scratch
     tables = scratch.keep(_tables(keys))
     sets = scratch.keep(_members(docs, classes, tables, width, scratch))
     pairs = scratch.keep(_head_pairs(tables))
-    labels = star_components(_confirm(pairs, sets, share), "lo", "hi", "cid", "label", scratch)
+    bounds = sets.select("cid", "n", "mark")
+    labels = star_components(_confirm(_hopeful(pairs, bounds, share), sets, share), "lo", "hi", "cid", "label", scratch)
     who = scratch.keep(_mixed(tables, labels))
     scratch.free(tables)
-    rest = scratch.keep(_cross_pairs(who, keys).join(pairs, ["lo", "hi"], "left_anti"))
+    rest = scratch.keep(_cross_pairs(who, keys, bounds, share).join(pairs, ["lo", "hi"], "left_anti"))
     scratch.free(keys), scratch.free(who), scratch.free(pairs)
     return _merged(labels, _confirm(rest, sets, share), scratch)
 
@@ -235,7 +256,7 @@ def _tables(keys: DataFrame) -> DataFrame:
 
 
 def _members(docs: DataFrame, classes: DataFrame, tables: DataFrame, width: int, scratch: Scratch) -> DataFrame:
-    """(cid, members): the full sets of the classes in ``tables``.
+    """(cid, members, n, mark): the full sets of the classes in ``tables``, their sizes and parity marks.
 
     A bitmap of fixed size tells the second pass which texts may be wanted, so that the
     others are neither shingled again nor shuffled; the join after it is exact.
@@ -245,9 +266,10 @@ def _members(docs: DataFrame, classes: DataFrame, tables: DataFrame, width: int,
     hit = np.zeros(1 << FILTER_BITS, bool)
     hit[needed.select(slot("first_id").alias("slot")).distinct().toArrow().column(0).to_numpy()] = True
     found = docs.select(F.col("text").cast("string").alias("text"), slot(F.col("doc_id").cast("long")).alias("slot")).mapInArrow(
-        K.trimmed(_full_sets(np.packbits(hit).tobytes(), width)), "set_key binary, members array<long>"
+        K.trimmed(_full_sets(np.packbits(hit).tobytes(), width)), f"set_key binary, members array<long>, mark struct<{', '.join(f'{w}: long' for w in _MARKS)}>"
     )
-    return found.groupBy("set_key").agg(F.first("members").alias("members")).join(needed.select("set_key", "cid"), "set_key").select("cid", "members")
+    one = found.groupBy("set_key").agg(F.first("members").alias("members"), F.first("mark").alias("mark"))
+    return one.join(needed.select("set_key", "cid"), "set_key").select("cid", "members", F.size("members").cast("long").alias("n"), "mark")
 
 
 def _head_pairs(tables: DataFrame) -> DataFrame:
@@ -269,31 +291,47 @@ def _mixed(tables: DataFrame, labels: DataFrame) -> DataFrame:
     return named.join(mixed, "bucket", "left_semi").select("cid", "label").distinct()
 
 
-def _cross_pairs(who: DataFrame, keys: DataFrame) -> DataFrame:
-    """All pairs (lo, hi) of different components that meet in a table.
+def _cross_pairs(who: DataFrame, keys: DataFrame, bounds: DataFrame, share: int) -> DataFrame:
+    """All pairs (lo, hi) of different components that meet in a table and may be linked.
 
     Pairs meet by left key, each led by a member outside the key's largest component. The join
-    keeps a pair in the smallest left key that both have, if they have a right key in common too.
+    keeps a pair whose sizes and marks allow a link, in the smallest left key that both have, if
+    they have a right key in common too.
     """
-    rows = who.join(keys, "cid").select("cid", "label", "left", "right", F.explode_outer("left").alias("key"))
+    rows = who.join(keys, "cid").join(bounds, "cid").select("cid", "label", "n", "mark", "left", "right", F.explode_outer("left").alias("key"))
     sizes = rows.groupBy("key", "label").agg(F.count(F.lit(1)).alias("c"))
-    tops = sizes.groupBy("key").agg(F.max(F.struct("c", "label")).alias("top"), F.count(F.lit(1)).alias("n")).where("n > 1").select("key", F.col("top.label").alias("top"))
+    tops = sizes.groupBy("key").agg(F.max(F.struct("c", "label")).alias("top"), F.count(F.lit(1)).alias("several")).where("several > 1").select("key", F.col("top.label").alias("top"))
     met = rows.join(tops, "key")
-    named = lambda n: [F.col(c).alias(f"{c}{n}") for c in ("cid", "label", "left", "right")]
+    named = lambda n: [F.col(c).alias(f"{c}{n}") for c in ("cid", "label", "n", "mark", "left", "right")]
     few = met.where("label <> top").select("key", *named(1))
     many = met.select("key", (F.col("label") == F.col("top")).alias("led"), *named(2))
-    fits = "label1 <> label2 and (led or cid1 < cid2) and arrays_overlap(right1, right2) and array_min(array_intersect(left1, left2)) = m.key"
+    fits = f"label1 <> label2 and (led or cid1 < cid2) and {_bound(share)} and arrays_overlap(right1, right2) and array_min(array_intersect(left1, left2)) = m.key"
     met = few.alias("f").join(many.alias("m"), (F.col("f.key") == F.col("m.key")) & F.expr(fits))
     return met.select(F.least("cid1", "cid2").alias("lo"), F.greatest("cid1", "cid2").alias("hi"))
 
 
+def _apart(one: str, other: str) -> str:
+    """SQL for the number of bits in which two parity marks differ."""
+    return " + ".join(f"bit_count({one}.{w} ^ {other}.{w})" for w in _MARKS)
+
+
+def _hopeful(pairs: DataFrame, bounds: DataFrame, share: int) -> DataFrame:
+    """The pairs (lo, hi) whose sizes and marks allow a link."""
+    of = lambda end, x: bounds.select(F.col("cid").alias(end), F.col("n").alias(f"n{x}"), F.col("mark").alias(f"mark{x}"))
+    return pairs.join(of("lo", 1), "lo").join(of("hi", 2), "hi").where(_bound(share)).select("lo", "hi")
+
+
+def _bound(share: int) -> str:
+    """SQL for the two tests that every link passes."""
+    return f"100 * least(n1, n2) >= {share} * greatest(n1, n2) and {100 + share} * ({_apart('mark1', 'mark2')}) <= {100 - share} * (n1 + n2)"
+
+
 def _confirm(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
     """The pairs (lo, hi) whose full sets have the wanted resemblance."""
     a = sets.select(F.col("cid").alias("lo"), F.col("members").alias("sa"))
     b = sets.select(F.col("cid").alias("hi"), F.col("members").alias("sb"))
     both = F.size(F.array_intersect("sa", "sb")).cast("long")
-    near = 100 * F.least(F.size("sa"), F.size("sb")).cast("long") >= share * F.greatest(F.size("sa"), F.size("sb")).cast("long")
-    return pairs.join(a, "lo").join(b, "hi").where(near & (100 * both >= share * (F.size("sa") + F.size("sb") - both))).select("lo", "hi")
+    return pairs.join(a, "lo").join(b, "hi").where(100 * both >= share * (F.size("sa") + F.size("sb") - both)).select("lo", "hi")
 
 
 def representatives(docs: DataFrame, side: int = SIDE, width: int = SHINGLE_WORDS, share: int = LINK_SHARE, scratch: Scratch | None = None) -> DataFrame:

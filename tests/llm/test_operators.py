@@ -1,6 +1,7 @@
 """Operators against brute force, with nulls, empties, repeated rows and clashing columns."""
 
 import hashlib
+import itertools
 import random
 import re
 import struct
@@ -92,6 +93,28 @@ def valid(kind, found):
     return kind == "email" or 8 <= len(digits) <= 15
 
 
+def test_parity_marks_lose_no_link(spark):
+    rng = np.random.default_rng(3)
+    pool = rng.integers(1, 1 << 63, 6000, dtype=np.uint64)
+    sets, wanted, rows = [], set(), []
+    for k in range(60):
+        size, start = int(rng.choice([1, 2, 7, 40, 900, 3000])), int(rng.integers(0, 40))
+        sets.append(np.unique(rng.choice(pool[start : start + size + size // 5 + 1], size, replace=False)))
+    at = np.concatenate(([0], np.cumsum([len(x) for x in sets])))
+    found = minhash.marks(np.concatenate(sets), at)
+    for a, b in itertools.combinations(range(len(sets)), 2):
+        common = len(np.intersect1d(sets[a], sets[b]))
+        differ = sum(int(x).bit_count() for x in found[a] ^ found[b])
+        assert differ <= len(sets[a]) + len(sets[b]) - 2 * common
+        rows.append((a, b))
+        if 100 * common >= 75 * (len(sets[a]) + len(sets[b]) - common):
+            wanted.add((a, b))
+    schema = f"cid long, n long, mark struct<{', '.join(f'w{k}: long' for k in range(minhash.MARK_WORDS))}>"
+    bounds = spark.createDataFrame([(k, len(x), tuple(found[k].view(np.int64).tolist())) for k, x in enumerate(sets)], schema)
+    hopeful = {tuple(r) for r in minhash._hopeful(spark.createDataFrame(rows, "lo long, hi long"), bounds, 75).collect()}
+    assert wanted and wanted <= hopeful and len(hopeful) < len(rows) // 2
+
+
 def test_personal_data(spark):
     texts = ["mail a.b@c-d.org, b@x.y_z@q.rs 10.0.0.255 10.0.0.256 1.2.3.4.5", "Ü +1 (555) 010-9999 4111 1111 1111 1111 4111-1111-1111-1112", None, "", "+12 9@", "0001.02.3.4", "4" * 40, "a" * 20000 + "@", "1" * 20000]
     texts += [f"note {k} about zyzzyva near jane@corp.example today {'abcdefgh'[k]}{'abcdefgh'[k] * 5}" for k in range(5)] + ["pay 4111 1111 1111 1111."]
