@@ -10,8 +10,8 @@ at 0.75, 0.99998 at 0.8, but 0.006 at 0.25, the level of texts that share a pass
 The tables are never expanded for sets that can't meet another one: a left or right key
 held by one set alone is dropped first (one aggregation over 2 * side slim rows a set).
 
-Within a table's bucket the members are compared with a few heads, not with each other.
-Buckets whose members then all lie in one component are done. What is left is compared
+Within a table's bucket the members are compared with a few heads, one after the other, not with
+each other. Buckets whose members then all lie in one component are done. What is left is compared
 exactly: members outside a key's largest component with all members of other components that
 they meet in some table. So no link between different components is lost to a cap, and a
 bucket of near copies costs a multiple of its size, not its square.
@@ -219,13 +219,23 @@ def _labels(docs: DataFrame, classes: DataFrame, width: int, share: int, scratch
     keys = scratch.keep(_keys(classes))
     tables = scratch.keep(_tables(keys))
     sets = scratch.keep(_members(docs, classes, tables, width, scratch))
-    pairs = scratch.keep(_head_pairs(tables))
     bounds = sets.select("cid", "n", "mark")
-    labels = star_components(_confirm(_hopeful(pairs, bounds, share), sets, share), "lo", "hi", "cid", "label", scratch)
-    who = scratch.keep(_mixed(tables, labels))
+    rows, labels, compared = tables.withColumn("label", F.col("cid")), None, []
+    for order in HEAD_ORDERS:
+        compared.append(scratch.keep(_head_pairs(rows, order)))
+        links = _confirm(_hopeful(compared[-1], bounds, share), sets, share)
+        labels = scratch.keep(_merged(labels, links, scratch)) if labels is not None else star_components(links, "lo", "hi", "cid", "label", scratch)
+        mixed = scratch.keep(_mixed(rows, labels))
+        scratch.free(rows)
+        rows = mixed
     scratch.free(tables)
-    rest = scratch.keep(_cross_pairs(who, keys, bounds, share).join(pairs, ["lo", "hi"], "left_anti"))
-    scratch.free(keys), scratch.free(who), scratch.free(pairs)
+    who = scratch.keep(rows.select("cid", "label").distinct())
+    pairs = _cross_pairs(who, keys, bounds, share)
+    for some in compared:
+        pairs = pairs.join(some, ["lo", "hi"], "left_anti")
+    rest = scratch.keep(pairs)
+    for table in (keys, rows, who, *compared):
+        scratch.free(table)
     return _merged(labels, _confirm(rest, sets, share), scratch)
 
 
@@ -272,23 +282,23 @@ def _members(docs: DataFrame, classes: DataFrame, tables: DataFrame, width: int,
     return one.join(needed.select("set_key", "cid"), "set_key").select("cid", "members", F.size("members").cast("long").alias("n"), "mark")
 
 
-def _head_pairs(tables: DataFrame) -> DataFrame:
-    """(lo, hi): each member with its bucket's heads, the first by each of HEAD_ORDERS orders of the classes.
+def _head_pairs(rows: DataFrame, flipped: int) -> DataFrame:
+    """(lo, hi): each member with its bucket's head, the first by an order of the classes, if their labels differ.
 
-    An order is that of the numbers after flipping fixed bits, so all buckets of a group tend to
+    The order is that of the numbers after flipping fixed bits, so all buckets of a group tend to
     have the same few heads.
     """
-    first = [F.min(F.col("cid").bitwiseXOR(F.lit(x))).bitwiseXOR(F.lit(x)) for x in HEAD_ORDERS]
-    heads = tables.groupBy("bucket").agg(F.array_distinct(F.array(*first)).alias("heads"))
-    pairs = tables.join(heads, "bucket").select("cid", F.explode("heads").alias("head")).where("cid <> head")
+    first = F.min(F.struct(F.col("cid").bitwiseXOR(F.lit(flipped)).alias("place"), F.col("cid").alias("head"), F.col("label").alias("its"))).alias("first")
+    heads = rows.groupBy("bucket").agg(first).select("bucket", "first.head", "first.its")
+    pairs = rows.join(heads, "bucket").where("label <> its")
     return pairs.select(F.least("cid", "head").alias("lo"), F.greatest("cid", "head").alias("hi")).distinct()
 
 
-def _mixed(tables: DataFrame, labels: DataFrame) -> DataFrame:
-    """(cid, label) of the classes in buckets whose members lie in several components."""
-    named = tables.join(labels, "cid", "left").select("bucket", "cid", F.coalesce("label", "cid").alias("label"))
+def _mixed(rows: DataFrame, labels: DataFrame) -> DataFrame:
+    """(bucket, cid, label) for the buckets whose members lie in several components."""
+    named = rows.select("bucket", "cid").join(labels, "cid", "left").select("bucket", "cid", F.coalesce("label", "cid").alias("label"))
     mixed = named.groupBy("bucket").agg(F.min("label").alias("a"), F.max("label").alias("z")).where("a <> z").select("bucket")
-    return named.join(mixed, "bucket", "left_semi").select("cid", "label").distinct()
+    return named.join(mixed, "bucket", "left_semi")
 
 
 def _cross_pairs(who: DataFrame, keys: DataFrame, bounds: DataFrame, share: int) -> DataFrame:
